@@ -95,9 +95,9 @@ with d as (select doc_id, source, text, cast(case when text is null then 0 else
 s as (select source, sum(size) as source_size from d group by source),
 w as (select source, cast(source_size as bigint) as source_size, [3, 1, 2][1 + cast((row_number() over (order by source asc nulls last) - 1) % 3 as int)] as weight from s),
 l as (select source, source_size, weight, source_size * 2.0::double as lim from w),
-v as (select *, row_number() over (order by lim / weight, source nulls last) as at, (sum(source_size) over () * 1.5::double - coalesce(sum(source_size) over (order by lim / weight, source nulls last rows between unbounded preceding and 1 preceding), 0) * 2.0::double)
+v as (select *, row_number() over (order by lim / weight, source nulls last) as nth, (sum(source_size) over () * 1.5::double - coalesce(sum(source_size) over (order by lim / weight, source nulls last rows between unbounded preceding and 1 preceding), 0) * 2.0::double)
         / sum(weight) over (order by lim / weight, source nulls last rows between current row and unbounded following) as level from l),
-x as (select arg_min(level, at) as x from v where lim / weight >= level),
+x as (select arg_min(level, nth) as x from v where lim / weight >= level),
 t as (select source, source_size, case when (select x from x) is null then lim else least(lim, weight * (select x from x)) end as target from v),
 k as (select d.doc_id, d.size, t.source_size, t.target, cast(floor(t.target) as bigint) as budget,
         cast(sum(d.size) over (partition by d.source order by md5('mix|' || coalesce(cast(d.doc_id as varchar), '~')), d.doc_id rows between unbounded preceding and current row) as bigint) - d.size as start

@@ -81,7 +81,7 @@ class Lexicon:
     def insult(self, word: str) -> float:
         best = self.words.get(word, 0.0)
         for n in self.lengths:
-            if len(word) >= n:
+            if len(word) > n:
                 best = max(best, self.starts.get(word[:n], 0.0))
         return best
 
@@ -143,9 +143,9 @@ def untrained() -> Model:
 
 
 def _units(text: str | None) -> set[str]:
-    """Words, and beginnings of 4 to 6 letters (marked ``*``), of a text."""
+    """Words, and proper beginnings of 3 to 9 letters (marked ``*``), of a text: a stem tells more if something follows."""
     words = {w.casefold() for w in LETTERS.findall(text or "")}
-    return words | {w[:k] + "*" for w in words for k in (4, 5, 6) if len(w) >= k}
+    return words | {w[:k] + "*" for w in words for k in range(3, min(10, len(w)))}
 
 
 def fit(docs: DataFrame, labels: DataFrame, *, most: int = 24000, most_terms: int = 4000) -> Model:
