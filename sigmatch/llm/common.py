@@ -8,9 +8,12 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Callable
 
 import numpy as np
+import pandas as pd
 import xxhash
+from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -36,13 +39,13 @@ def _own_dir(spark: SparkSession) -> str:
     return made
 
 
-def stage(df: DataFrame) -> DataFrame:
+def stage(df: DataFrame, codec: str = "snappy") -> DataFrame:
     """Write ``df`` as Parquet in the shared folder and read it back: cuts the lineage, survives lost executors and
     gives the optimiser real sizes."""
     spark = df.sparkSession
     path = f"{shared_dir(spark).rstrip('/')}/stage-{uuid.uuid4().hex}"
     schema = df.schema
-    df.write.parquet(path)
+    df.write.option("compression", codec).parquet(path)
     return spark.read.schema(schema).parquet(path)
 
 
@@ -111,6 +114,19 @@ def in_bitmap(words: np.ndarray, hashes: np.ndarray) -> np.ndarray:
     return (words[(at >> np.uint64(6)).astype(np.int64)] >> (at & np.uint64(63))) & np.uint64(1) == 1
 
 
+def passes(words: Broadcast) -> Callable[[Column | str], Column]:
+    """A Boolean column function: may the BIGINT be in the bitmap that was broadcast?"""
+
+    @F.pandas_udf("boolean")
+    def test(values: pd.Series) -> pd.Series:
+        known = values.notna().to_numpy()
+        out = np.zeros(len(values), bool)
+        out[known] = in_bitmap(words.value, values[known].to_numpy(np.int64).view(np.uint64))
+        return pd.Series(out)
+
+    return test
+
+
 def connected_components(links: DataFrame, rounds: int = 60) -> DataFrame:
     """(u, v) BIGINT links -> (node, root), root the smallest node reachable; one row per node that has a link.
 

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Digests, bitmap, in_bitmap, mix64, runs_of, stage, utf8
+from .common import Digests, bitmap, in_bitmap, mix64, passes, runs_of, stage, utf8
 
 WIDTH, SEED = 35, 8
 
@@ -111,31 +111,21 @@ def repeated_windows(docs: DataFrame, *, width: int = WIDTH, seed: int = SEED) -
     minis = docs.select("text").mapInArrow(_minimisers(width, seed), "minimiser bigint")
     often = stage(minis.groupBy("minimiser").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("minimiser"))
     bits = spark.sparkContext.broadcast(bitmap(spark, often, "minimiser"))
-    held = _Broadcast(bits)
     sent = stage(
         docs.select("doc_id", "text_hash", "text")
-        .mapInArrow(lambda it: _travel(width, seed, held.value)(it), "doc_id bigint, text_hash bigint, first bigint, minimiser bigint, packed string")
-        .withColumns({"p1": F.xxhash64("packed"), "p2": F.xxhash64(F.lit(7), "packed")})
+        .mapInArrow(lambda it: _travel(width, seed, bits.value)(it), "doc_id bigint, text_hash bigint, first bigint, minimiser bigint, packed string")
+        .withColumn("pack_hash", F.xxhash64("packed")),
+        "zstd",
     )
-    collapsed = sent.groupBy("minimiser", "packed", "p1", "p2").agg(F.count(F.lit(1)).alias("copies"))
-    bucket = collapsed.repartition("minimiser").withColumn("words", F.split("packed", " "))
+    # (minimiser, pack_hash) are 128 bits that stand for a packed string.
+    collapsed = sent.groupBy("minimiser", "packed").agg(F.count(F.lit(1)).alias("copies"))
+    bucket = collapsed.repartition("minimiser").select("minimiser", F.xxhash64("packed").alias("pack_hash"), "copies", F.split("packed", " ").alias("words"))
     window = f"array_join(slice(words, i + 1, {width}), ' ')"
-    cut = bucket.select("minimiser", "p1", "p2", "copies", F.expr(f"posexplode(transform(sequence(0, size(words) - {width}), i -> {window})) as (i, window)"))
-    cut = cut.select("minimiser", "p1", "p2", "copies", "i", F.xxhash64("window").alias("h1"), F.xxhash64(F.lit(7), "window").alias("h2"))
+    cut = bucket.select("minimiser", "pack_hash", "copies", F.expr(f"posexplode(transform(sequence(0, size(words) - {width}), i -> {window})) as (i, window)"))
+    cut = cut.select("minimiser", "pack_hash", "copies", "i", F.xxhash64("window").alias("h1"), F.xxhash64(F.lit(7), "window").alias("h2"))
     counted = cut.withColumn("n", F.sum("copies").over(Window.partitionBy("minimiser", "h1", "h2")))
-    masks = counted.where("n > 1").groupBy("minimiser", "p1", "p2").agg(F.bit_or(F.expr("shiftleft(1L, i)")).alias("mask"))
-    return sent.select("doc_id", "text_hash", "first", "p1", "p2").join(masks.select("p1", "p2", "mask"), ["p1", "p2"]).select("doc_id", "text_hash", "first", "mask")
-
-
-class _Broadcast:
-    """A broadcast array as a small picklable handle."""
-
-    def __init__(self, broadcast) -> None:
-        self.broadcast = broadcast
-
-    @property
-    def value(self) -> np.ndarray:
-        return self.broadcast.value
+    masks = counted.where("n > 1").groupBy("minimiser", "pack_hash").agg(F.bit_or(F.expr("shiftleft(1L, i)")).alias("mask"))
+    return sent.select("doc_id", "text_hash", "first", "minimiser", "pack_hash").join(masks, ["minimiser", "pack_hash"]).select("doc_id", "text_hash", "first", "mask")
 
 
 def covered(n_words: int, first: np.ndarray, mask: np.ndarray, width: int) -> np.ndarray:
@@ -160,9 +150,12 @@ def remove_repeats(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text
     """
     own = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.col(text).cast("string").alias("text")).withColumn("text_hash", F.xxhash64("text"))
     found = repeated_windows(own, width=width, seed=seed)
-    marks = found.distinct().groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct("first", "mask")).alias("marks"))
-    a, b = own.alias("a"), marks.alias("b")
+    marks = stage(found.groupBy("doc_id", "text_hash").agg(F.collect_set(F.struct("first", "mask")).alias("marks")), "zstd")
+    # Only texts that may have marks are shuffled to them.
+    marked = passes(docs.sparkSession.sparkContext.broadcast(bitmap(docs.sparkSession, marks, "text_hash")))("text_hash")
+    a, b = own.where(marked).alias("a"), marks.alias("b")
     both = a.join(b, F.expr("a.doc_id <=> b.doc_id and a.text_hash = b.text_hash"), "left").select("a.doc_id", "a.text", "b.marks")
+    both = both.unionByName(own.where(~marked).select("doc_id", "text", F.lit(None).cast(marks.schema["marks"].dataType).alias("marks")))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
