@@ -1,7 +1,7 @@
 """Exact removal of passages that occur twice, by super-k-mers of words.
 
 A window is ``width`` consecutive words.  Its minimiser is the least hash among its runs of ``seed`` words; consecutive
-windows with the same minimiser form a super-k-mer, which travels as one packed string to the bucket of its minimiser.
+windows with the same minimiser, 60 at most, form a super-k-mer, which travels as one packed string to the bucket of its minimiser.
 Equal windows have equal minimisers, so all occurrences of a window meet in one bucket, where sorting counts them.
 
 1. Super-k-mers are counted by minimiser.  One whose minimiser occurs once can hold no repeated window and need not
@@ -26,27 +26,44 @@ from pyspark.sql import functions as F
 
 from .common import Digests, bitmap, in_bitmap, mix64, passes, runs_of, stage, utf8
 
-WIDTH, SEED = 35, 8
+WIDTH, SEED, LONGEST = 35, 8, 60
 
 
 def super_kmers(hashes: np.ndarray, width: int, seed: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(minimiser, first window, windows) of each run of windows that share the place of their minimiser."""
+    """(minimiser, first window, windows) of each run of windows that share the value of their minimiser, cut after
+    ``LONGEST`` windows.  Runs go by value, not place: words that repeat themselves would move the place at every step."""
     empty = np.zeros(0, np.int64)
     if len(hashes) < width:
         return np.zeros(0, np.uint64), empty, empty
     seeds = mix64(runs_of(hashes, seed))
     span = width - seed + 1
-    # Sliding minimum by doubling, with the leftmost place of the minimum.
-    least, place, size = seeds, np.arange(len(seeds)), 1
+    least, size = seeds, 1
+    while size < span:  # sliding minimum by doubling
+        step = min(size, span - size)
+        least = np.minimum(least[:-step], least[step:])
+        size += step
+    start = np.flatnonzero(np.concatenate([[True], least[1:] != least[:-1]]))
+    count = np.diff(np.append(start, len(least)))
+    if (count > LONGEST).any():
+        start = np.concatenate([np.arange(a, a + n, LONGEST) for a, n in zip(start, count, strict=True)])
+        count = np.diff(np.append(start, len(least)))
+    return least[start], start, count
+
+
+def _minimisers_of(hashes: np.ndarray, width: int, seed: int) -> np.ndarray:
+    """A minimiser for each place that is one.  A window found twice has its minimiser in two places, be it in one
+    super-k-mer, so that a minimiser that comes once here can hold no repeated window."""
+    if len(hashes) < width:
+        return np.zeros(0, np.uint64)
+    least, span, size = mix64(runs_of(hashes, seed)), width - seed + 1, 1
+    place = np.arange(len(least))
     while size < span:
         step = min(size, span - size)
-        n = len(least) - step
-        later = least[step : step + n] < least[:n]
-        place = np.where(later, place[step : step + n], place[:n])
-        least = np.where(later, least[step : step + n], least[:n])
+        later = least[step:] < least[:-step]
+        place = np.where(later, place[step:], place[:-step])
+        least = np.where(later, least[step:], least[:-step])
         size += step
-    start = np.flatnonzero(np.concatenate([[True], place[1:] != place[:-1]]))
-    return least[start], start, np.diff(np.append(start, len(place)))
+    return least[np.concatenate([[True], place[1:] != place[:-1]])]
 
 
 def _word_hashes(words: list[bytes], cache: Digests) -> np.ndarray:
@@ -57,7 +74,7 @@ def _minimisers(width: int, seed: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache = Digests()
         for batch in batches:
-            out = [super_kmers(_word_hashes(ws, cache), width, seed)[0] for t in batch.column(0) if len(ws := utf8(t.as_py()).split()) >= width]
+            out = [_minimisers_of(_word_hashes(ws, cache), width, seed) for t in batch.column(0) if len(ws := utf8(t.as_py()).split()) >= width]
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(out).view(np.int64))], names=["minimiser"])
 
@@ -105,8 +122,6 @@ def _rows(batch: pa.RecordBatch, rows: list, firsts: list, minis: list, packed:
 def repeated_windows(docs: DataFrame, *, width: int = WIDTH, seed: int = SEED) -> DataFrame:
     """(doc_id, text_hash, first, mask): bit ``i`` of ``mask`` says that the window at word ``first + i`` of that text
     starts somewhere else too.  ``docs`` has doc_id, text and text_hash; equal (doc_id, text_hash) mean equal rows."""
-    if width - seed + 1 > 62:
-        raise ValueError("a super-k-mer may hold 62 windows at most")
     spark = docs.sparkSession
     minis = docs.select("text").mapInArrow(_minimisers(width, seed), "minimiser bigint")
     often = stage(minis.groupBy("minimiser").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("minimiser"))
