@@ -33,7 +33,7 @@ def length_bucket_pairs(left: DataFrame, right: DataFrame, k: int, kind: str = "
     ones = F.bit_count(signature(F.col("s"), kind))
     a = left.where("s is not null").select(F.col("id").alias("id1"), F.col("s").alias("s1"), F.length("s").alias("len"), (ones / F.lit(2 * k + 1)).cast("int").alias("ones"), F.pmod(F.xxhash64("id"), F.lit(salt)).alias("part"))
     b = right.where("s is not null").select(F.col("id").alias("id2"), F.col("s").alias("s2"), F.explode(F.sequence(F.length("s") - k, F.length("s") + k)).alias("len"), (ones / F.lit(2 * k + 1)).cast("int").alias("o"))
-    b = b.select("id2", "s2", "len", F.explode(F.array(F.col("o") - 1, F.col("o"), F.col("o") + 1)).alias("ones")).withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(salt - 1))).cast("bigint"))
+    b = b.select("id2", "s2", "len", F.explode(F.array(F.col("o") - 1, F.col("o"), F.col("o") + 1)).alias("ones")).withColumn("part", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(salt - 1).cast("bigint"))))
     return a.join(b, ["len", "ones", "part"]).select("id1", "s1", "id2", "s2")
 
 
