@@ -205,7 +205,13 @@ def hamming(unequal: str = "pad") -> Callable[..., Column]:
 
 
 def dp_cells(k: int, length_gate: bool = True) -> Callable[..., Column]:
-    return _each("struct<inside:int,outside:int,after_stop:int>", lambda x, y: dict(zip(("inside", "outside", "after_stop"), dp_cells_of(x, y, k, length_gate), strict=True)))
+    names = ["inside", "outside", "after_stop"]
+
+    @F.pandas_udf("struct<inside:int,outside:int,after_stop:int>")
+    def made(a: pd.Series, b: pd.Series) -> pd.DataFrame:
+        return pd.DataFrame([(None,) * 3 if x is None or y is None else dp_cells_of(x, y, k, length_gate) for x, y in zip(a, b, strict=True)], columns=names, dtype=object)
+
+    return made
 
 
 def osa_within_one(a: Column, b: Column) -> Column:

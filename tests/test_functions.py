@@ -80,3 +80,9 @@ def test_filters_lose_nothing_and_flags_are_unsafe(spark):
 def test_nulls_and_unicode(spark):
     df = spark.createDataFrame([(None, "a"), ("straße", "strasse"), ("é", "e")], "a string, b string")
     assert [r.d for r in df.select(D.osa_distance("a", "b").alias("d")).collect()] == [None, 2, 1]
+
+
+def test_dp_cells_column(spark):
+    rows = spark.createDataFrame([("Sunday", "Saturday"), (None, "a"), ("", "a")], "a string, b string")
+    got = rows.select(D.dp_cells(2)("a", "b").alias("c")).select("c.inside", "c.outside", "c.after_stop").collect()
+    assert [tuple(r) for r in got] == [(17, 15, 16), (None, None, None), (0, 0, 0)]
