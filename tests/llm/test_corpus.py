@@ -161,6 +161,11 @@ def test_statistics_and_forest(spark, texts):
     assert (last.n_words, last.n_repeat_words, last.base_failed, last.kept) == (1600, 1600, True, False)
     assert by[len(texts) - 5].n_words == 0 and by[len(texts) - 5].base_failed
     assert anomaly.calibrate({1: 5, 2: 5}, 1.0, 10, 0.6) == 0.2
+    assert anomaly.calibrate({1: 90, 2: 9, 5: 1}, 1.0, 10, 0.6, {2: 1, 4: 3, 5: 6}, 0.97) == 0.2
+    assert anomaly.calibrate({}, 1.0, 10, 0.6, {4: 3}) == 0.6 and anomaly.calibrate({3: 4}, 1.0, 10, 0.6, {}) == 0.3
+    x = np.array([[i / 100, 0.0] for i in range(100)] + [[0.5, 1.0]] * 30)
+    assert anomaly.telling(x, np.repeat([1.0, 0.0], [100, 30])).tolist() == [1]
+    assert anomaly.telling(x, np.full(130, np.nan)).tolist() == [0, 1]
 
 
 def test_cotraining_keeps_good(spark, texts):
