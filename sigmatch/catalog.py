@@ -11,7 +11,7 @@ from .functions import distance
 from .functions.signature import diff_bits, digit_signature, mixed_signature, signature, signature_flags
 from .operators import candidates, linkage, measures
 from .operators.match import ITEMS, LENGTH_ITEMS, FieldSpec, dedup, match, soundex_match
-from .sources.populations import KIND, list_sql, person_sql, persons, population
+from .sources.populations import KIND, SAMPLE, list_sql, person_sql, persons, population
 from .sources.tables import table
 from .streaming import lookups
 
@@ -31,8 +31,8 @@ def _spec(name: str, k: int = 1) -> FieldSpec:
     return FieldSpec(KIND[name], k, min_sim=0.75 if name == "firstname" else 0.8, convention="classic", max_prefix=4, boost_floor=0.7)
 
 
-def _lists(spark: SparkSession, sf: str, name: str, clean: bool = False) -> tuple[DataFrame, DataFrame]:
-    return population(spark, sf, name), population(spark, sf, name, error=not clean)
+def _lists(spark: SparkSession, sf: str, name: str, clean: bool = False, n: int | None = SAMPLE) -> tuple[DataFrame, DataFrame]:
+    return population(spark, sf, name, n=n), population(spark, sf, name, error=not clean, n=n)
 
 
 def _sum_bits(s: str, chars: str, cap: int, each: Callable[[int, int], int]) -> str:
@@ -154,44 +154,60 @@ def _measures() -> None:
 def _records() -> None:
     for m in ("osa", "banded", "sig_osa", "sig_banded", "sig"):
         def link(s: SparkSession, d: str, m: str = m) -> DataFrame:
-            most = 1000 if m.startswith("sig") else 300
-            return linkage.link_records(persons(s, d, most=most), persons(s, d, error=True, most=most), linkage.with_method(linkage.RULES, m))
+            return linkage.link_records(persons(s, d), persons(s, d, error=True), linkage.with_method(linkage.RULES, m))
 
-        most = 1000 if m.startswith("sig") else 300
         points = " + ".join(f"(case when a.{r.name} = b.{r.name} then {r.points} else 0 end)" if r.comparator == "exact" else f"(case when damerau_levenshtein(a.{r.name}, b.{r.name}) <= 1 then {r.points} else 0 end)" for r in linkage.RULES)
-        sql = f"with a as materialized ({person_sql(most=most, duck=True)}), b as materialized ({person_sql(error=True, most=most, duck=True)}) select * from (select a.rec_id as id1, b.rec_id as id2, {points} as points from a, b) where points >= {linkage.THRESHOLD}"
+        sql = f"with a as materialized ({person_sql(duck=True)}), b as materialized ({person_sql(error=True, duck=True)}) select * from (select a.rec_id as id1, b.rec_id as id2, {points} as points from a, b) where points >= {linkage.THRESHOLD}"
         _add("record_linkage" if m == "sig_banded" else f"record_linkage_{m}", link, None if m == "sig" else sql)
 
-    def best(s: SparkSession, d: str) -> DataFrame:
-        a, b = _lists(s, d, "lastname", True)
-        hit = match(a, b, _spec("lastname"), "len_sig_banded").where("id1 <> id2")
-        w = Window.partitionBy("id1").orderBy("id2")
-        return hit.withColumn("r", F.row_number().over(w)).where("r = 1").select("id1", "id2")
-
-    words = list_sql("lastname", duck=True)
-    near = f"select a.id as id1, b.id as id2 from ({words}) a, ({words}) b where a.id <> b.id and damerau_levenshtein(a.s, b.s) <= 1"
-    _add("best_match_per_record", best, f"select id1, min(id2) as id2 from ({near}) group by id1")
-    _add("unmatched_records", lambda s, d: population(s, d, "lastname").join(match(*_lists(s, d, "lastname", True), _spec("lastname"), "len_sig_banded").where("id1 <> id2").select(F.col("id1").alias("id")), "id", "left_anti"),
-         f"select id, s from ({words}) q where id not in (select id1 from ({near}))")
-    _add("dedup_pairs", lambda s, d: match(population(s, d, "lastname"), population(s, d, "lastname"), _spec("lastname"), "sig_banded", scope="upper"), f"select id1, id2 from ({near}) where id1 < id2")
-    _add("dedup_components", lambda s, d: dedup(population(s, d, "lastname"), _spec("lastname")),
-         f"with recursive e as materialized ({near}), r(id, c) as (select id, id from ({words}) q union select e.id2, r.c from r join e on e.id1 = r.id where r.c < e.id2) select id, min(c) as component from r group by id")
-
     def rollup(s: SparkSession, d: str) -> DataFrame:
         t = measures.confusion_table(*_lists(s, d, "ssn"), _spec("ssn"), ("sig_banded", "sig"))
         return t.rollup("method", "k").agg(F.sum("tp").alias("tp"), F.sum("fp").alias("fp")).select("method", "k", "tp", "fp")
 
     _add("confusion_rollup", rollup, f"select method, k, cast(sum(tp) as bigint) as tp, cast(sum(fp) as bigint) as fp from ({_confusion_sql(('sig_banded', 'sig'), 'ssn', 1)}) group by rollup (method, k)")
 
-    def incremental(s: SparkSession, d: str) -> DataFrame:
-        names = population(s, d, "lastname")
+
+def _operators() -> None:
+    """Each operator over the whole list, and over its sample (``sample_...``), where DuckDB can compare all pairs."""
+    words = list_sql("lastname", duck=True)
+    near = f"select a.id as id1, b.id as id2 from ({words}) a, ({words}) b where a.id <> b.id and damerau_levenshtein(a.s, b.s) <= 1"
+    sql = {
+        "best_match_per_record": f"select id1, min(id2) as id2 from ({near}) group by id1",
+        "unmatched_records": f"select id, s from ({words}) q where id not in (select id1 from ({near}))",
+        "dedup_pairs": f"select id1, id2 from ({near}) where id1 < id2",
+        "dedup_components": f"with recursive e as materialized ({near}), r(id, c) as (select id, id from ({words}) q union select e.id2, r.c from r join e on e.id1 = r.id where r.c < e.id2) select id, min(c) as component from r group by id",
+        "match_incremental": f"select id1, id2 from ({near}) where id1 % 10 = 0 and (id2 % 10 <> 0 or id1 < id2)",
+    }
+    spec = _spec("lastname")
+
+    def hits(s: SparkSession, d: str, n: int | None) -> DataFrame:
+        return match(*_lists(s, d, "lastname", True, n), spec, "len_sig_banded", plan="keys").where("id1 <> id2")
+
+    def best(s: SparkSession, d: str, n: int | None) -> DataFrame:
+        w = Window.partitionBy("id1").orderBy("id2")
+        return hits(s, d, n).withColumn("r", F.row_number().over(w)).where("r = 1").select("id1", "id2")
+
+    def unmatched(s: SparkSession, d: str, n: int | None) -> DataFrame:
+        return population(s, d, "lastname", n=n).join(hits(s, d, n).select(F.col("id1").alias("id")), "id", "left_anti")
+
+    def incremental(s: SparkSession, d: str, n: int | None) -> DataFrame:
+        names = population(s, d, "lastname", n=n)
         return lookups.match_incremental(names.where("id % 10 <> 0"), names.where("id % 10 = 0"))
 
-    _add("match_incremental", incremental, f"select id1, id2 from ({near}) where id1 % 10 = 0 and (id2 % 10 <> 0 or id1 < id2)")
-    _add("sorted_neighbourhood", lambda s, d: candidates.block_sorted_neighbourhood(population(s, d, "lastname"), 4))
-    _add("bigram_blocks", lambda s, d: candidates.block_bigram(*_lists(s, d, "lastname"), 0.8))
-    _add("canopy_blocks", lambda s, d: candidates.block_canopy(population(s, d, "lastname"), 0.5))
-    _add("qgram_prefix_join", lambda s, d: candidates.qgram_prefix_join(*_lists(s, d, "lastname"), 0.7))
+    whole = {
+        "best_match_per_record": best,
+        "unmatched_records": unmatched,
+        "dedup_pairs": lambda s, d, n: match(*_lists(s, d, "lastname", True, n), spec, "sig_banded", scope="upper", plan="keys"),
+        "dedup_components": lambda s, d, n: dedup(population(s, d, "lastname", n=n), spec),
+        "match_incremental": incremental,
+        "sorted_neighbourhood": lambda s, d, n: candidates.block_sorted_neighbourhood(population(s, d, "lastname", n=n), 4),
+        "bigram_blocks": lambda s, d, n: candidates.block_bigram(*_lists(s, d, "lastname", n=n), 0.8),
+        "canopy_blocks": lambda s, d, n: candidates.block_canopy(population(s, d, "lastname", n=n), 0.5),
+        "qgram_prefix_join": lambda s, d, n: candidates.qgram_prefix_join(*_lists(s, d, "lastname", n=n), 0.7),
+    }
+    for name, query in whole.items():
+        _add(name, lambda s, d, query=query: query(s, d, None))
+        _add(f"sample_{name}", lambda s, d, query=query: query(s, d, SAMPLE), sql.get(name))
 
 
 def _streams() -> None:
@@ -211,4 +227,5 @@ _pairs()
 _confusions()
 _measures()
 _records()
+_operators()
 _streams()

@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .tables import table
 
-SAMPLE = 1500  # strings per list: the experiments compare samples of two lists with each other
+SAMPLE = 5000  # strings per list: the experiments compare samples of two lists with each other
 DIGIT_LISTS, LETTER_LISTS, MIXED_LISTS = ("ssn", "phone", "birthdate", "ssn_sequential"), ("lastname", "firstname"), ("address",)
 KIND = {**dict.fromkeys(DIGIT_LISTS, "digits"), **dict.fromkeys(LETTER_LISTS, "letters"), **dict.fromkeys(MIXED_LISTS, "mixed")}
 
