@@ -147,21 +147,23 @@ def matches_by_value(left: DataFrame, right: DataFrame, field: FieldSpec, **sett
     return pairs, left.select("id", "s"), right.select("id", "s")
 
 
-def dedup(df: DataFrame, field: FieldSpec = FieldSpec(), method: str = "sig_banded", plan: str = "keys", rounds: int = 30) -> DataFrame:
+def dedup(df: DataFrame, field: FieldSpec = FieldSpec(), method: str = "sig_banded", plan: str = "keys") -> DataFrame:
     """(id, component): the smallest id that links of ``method`` within the list reach, the row's own included.
 
-    Distinct values are matched, not rows; copies join by value.  Smallest labels spread over the links until none changes."""
+    Distinct values are matched, not rows; copies join by value.  Null strings match nothing and are left out.  Smallest
+    labels spread over the links, and labels take on their own labels, until none changes; long chains need few rounds."""
     by = df.groupBy("s").agg(F.min("id").alias("id"))
     links = match(by, by, field, method, scope="upper", plan=plan).persist()
     both = links.unionByName(links.select(F.col("id2").alias("id1"), F.col("id1").alias("id2"))).persist()
     label = by.select("id", F.col("id").alias("component"))
-    for _ in range(rounds):
+    moved = True
+    while moved:  # labels only fall, so that it ends
         near = both.join(label, both["id2"] == label["id"]).groupBy("id1").agg(F.min("component").alias("near"))
-        new = label.join(near, label["id"] == near["id1"], "left").select("id", F.least("component", F.coalesce("near", "component")).alias("component"), (F.coalesce("near", "component") < F.col("component")).alias("moved"))
+        hop = label.join(near, label["id"] == near["id1"], "left").select("id", F.col("component").alias("old"), F.least("component", F.coalesce("near", "component")).alias("to"))
+        up = hop.select(F.col("id").alias("to"), F.col("to").alias("component"))
+        new = hop.join(up, "to").select("id", "component", (F.col("component") < F.col("old")).alias("moved"))
         new = new.checkpoint() if df.sparkSession.sparkContext.getCheckpointDir() else new.persist()
         moved = bool(new.where("moved").head(1))
         label = new.drop("moved")
-        if not moved:
-            break
     value = by.join(label, "id").select("s", "component")
     return df.join(value, "s").select(df["id"], "component")

@@ -5,6 +5,7 @@ import random
 import pytest
 
 from sigmatch.catalog import ORACLE, QUERIES
+from sigmatch.operators.match import dedup
 
 
 @pytest.fixture(scope="module")
@@ -29,3 +30,8 @@ def test_operators_take_every_string(spark, many):
 
 def test_only_samples_have_all_pairs_sql():
     assert "sample_dedup_pairs" in ORACLE and "dedup_pairs" not in ORACLE
+
+
+def test_dedup_follows_long_chains(spark):
+    df = spark.createDataFrame([(i, "A" * i) for i in range(1, 81)], "id long, s string")
+    assert {tuple(r) for r in dedup(df).collect()} == {(i, 1) for i in range(1, 81)}
