@@ -60,10 +60,16 @@ def block_standard(df: DataFrame, key: Column) -> DataFrame:
 
 
 def block_sorted_neighbourhood(df: DataFrame, window: int = 5) -> DataFrame:
-    """(id1, id2) of rows at most ``window - 1`` apart in sorted order, within leading letters so that no task sorts all."""
-    order = Window.partitionBy(F.substr("s", F.lit(1), F.lit(2))).orderBy("s", "id")
-    out = df.withColumn("next", F.collect_list("id").over(order.rowsBetween(1, window - 1)))
-    return out.select(F.col("id").alias("id1"), F.explode("next").alias("id2"))
+    """(id1, id2) of rows at most ``window - 1`` apart in one sorted order of all rows.  Rows are numbered by range
+    partition and offset, and neighbours met by number, so that no task sorts all."""
+    low = F.monotonically_increasing_id()
+    dealt = df.select("id", "s").repartitionByRange("s", "id").sortWithinPartitions("s", "id").select("id", F.shiftright(low, 33).alias("part"), low.bitwiseAND(F.lit((1 << 33) - 1)).alias("at"))
+    dealt = dealt.checkpoint() if df.sparkSession.sparkContext.getCheckpointDir() else dealt.persist()
+    sizes = dealt.groupBy("part").agg(F.count(F.lit(1)).alias("n"))  # a row per partition
+    before = sizes.alias("p").join(sizes.alias("q"), F.expr("q.part < p.part"), "left").groupBy("p.part").agg(F.coalesce(F.sum("q.n"), F.lit(0)).alias("before"))
+    rows = dealt.join(F.broadcast(before), "part").select("id", (F.col("before") + F.col("at")).alias("number"))
+    ahead = rows.select(F.col("id").alias("id1"), F.explode(F.sequence(F.col("number") + 1, F.col("number") + (window - 1))).alias("number"))
+    return ahead.join(rows.withColumnRenamed("id", "id2"), "number").select("id1", "id2")
 
 
 def grams(s: Column, q: int = 2) -> Column:
