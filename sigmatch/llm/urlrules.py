@@ -52,30 +52,42 @@ def tokens(url: str = "url", host: str = "host", path: str = "path") -> Column:
     return F.array_sort(F.array_distinct(F.filter(F.concat(hosts, domain, paths, names), lambda x: F.length(x) > 2)))
 
 
-def mine(labelled: DataFrame, *, support: float = 0.002, confidence: float = 0.8, longest: int = 3) -> DataFrame:
+def mine(labelled: DataFrame, *, support: float = 0.002, confidence: float = 0.8) -> DataFrame:
     """(antecedent, verdict, confidence, support, lift) from (tokens, verdict, n), pruned.
 
-    Kept are rules of up to ``longest`` tokens whose verdict is likelier than without them and whose confidence exceeds
-    that of each of their parts.  Itemsets stay few because tokens are rare-pruned by support before mining.
+    Kept are the rules of any length whose verdict is likelier than without them and whose confidence exceeds that of each
+    of their parts.  Every token above the support limit is mined.  Tokens that occur in just the same URLs are mined as
+    one and each takes its place in the rules found: two of them in a rule would say no more than one.
     """
     n = labelled.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n")).head()["n"]
     least = max(1, int(support * n))
     empty = labelled.sparkSession.range(0).selectExpr("array('') as antecedent", "'' as verdict", "0D as confidence", "0D as support", "0D as lift")
     if not n:
         return empty
+    known = stage(labelled.select("tokens", "verdict", "n"))
+    where = [F.bit_xor(F.xxhash64("tokens", "verdict", F.lit(seed))).alias(f"x{seed}") for seed in (1, 2)]
+    often = known.select("tokens", "verdict", F.explode("tokens").alias("token"), "n").groupBy("token").agg(F.sum("n").alias("n"), *where).where(F.col("n") >= least)
+    alike = stage(often.groupBy("n", "x1", "x2").agg(F.min("token").alias("token"), F.collect_list("token").alias("same")))
     # A support count on (token set, verdict) classes: each class is one transaction, repeated as often as it occurs.
-    rows = labelled.withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("n").cast("int"))))
-    often = labelled.select(F.explode("tokens").alias("token"), "n").groupBy("token").agg(F.sum("n").alias("n")).where(F.col("n") >= least)
-    spread = rows.withColumn("row", F.monotonically_increasing_id())
-    spread = stage(spread)
-    kept = spread.select("row", F.explode("tokens").alias("token")).join(often.select("token"), "token", "left_semi").groupBy("row").agg(F.collect_list("token").alias("tokens"))
-    items = spread.select("row", "verdict").join(kept, "row").select(F.concat(F.slice("tokens", 1, 14), F.array(F.concat(F.lit("="), "verdict"))).alias("items"))
+    rows = known.withColumn("class", F.monotonically_increasing_id())
+    rows = stage(rows)
+    kept = rows.select("class", F.explode("tokens").alias("token")).join(alike.select("token"), "token", "left_semi").groupBy("class").agg(F.array_sort(F.collect_list("token")).alias("tokens"))
+    items = rows.select("class", "verdict", "n").join(kept, "class").withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("n").cast("int")))).select(F.concat("tokens", F.array(F.concat(F.lit("="), "verdict"))).alias("items"))
     model = FPGrowth(itemsCol="items", minSupport=min(1.0, least / n), minConfidence=confidence).fit(items)
-    found = model.associationRules.where("consequent[0] like '=%' and not exists(antecedent, x -> x like '=%')").where(F.size("antecedent") <= longest)
+    found = model.associationRules.where("consequent[0] like '=%' and not exists(antecedent, x -> x like '=%')")
     found = stage(found.where("lift > 1").select(F.array_sort("antecedent").alias("antecedent"), F.expr("substr(consequent[0], 2)").alias("verdict"), "confidence", "support", "lift"))
     a, b = found.alias("a"), found.alias("b")
     weaker = a.join(b, F.expr("a.verdict = b.verdict and size(b.antecedent) < size(a.antecedent) and array_contains(a.antecedent, b.antecedent[0]) and size(array_except(b.antecedent, a.antecedent)) = 0 and b.confidence >= a.confidence"), "left_semi")
-    return found.join(weaker.select("antecedent", "verdict"), ["antecedent", "verdict"], "left_anti")
+    telling = found.join(weaker.select("antecedent", "verdict"), ["antecedent", "verdict"], "left_anti").withColumn("rule", F.monotonically_increasing_id())
+    return _each_of_same(stage(telling), alike)
+
+
+def _each_of_same(rules: DataFrame, alike: DataFrame) -> DataFrame:
+    """``rules`` with each antecedent in all its forms: one token of ``same`` for each token mined."""
+    sets = rules.select("rule", F.explode("antecedent").alias("token")).join(alike, "token").groupBy("rule").agg(F.collect_list("same").alias("sets"))
+    forms = F.expr("aggregate(sets, array(cast(array() as array<string>)), (acc, s) -> flatten(transform(acc, a -> transform(s, t -> concat(a, array(t))))))")
+    made = sets.select("rule", F.explode(forms).alias("form"))
+    return rules.join(made, "rule").select(F.array_sort("form").alias("antecedent"), "verdict", "confidence", "support", "lift")
 
 
 def judge(pages: DataFrame, *, page_id: str = "page_id", url: str = "url", rules: Sequence[tuple[str, str, str]] = RULES, support: float = 0.002, confidence: float = 0.8) -> DataFrame:
