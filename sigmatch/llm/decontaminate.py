@@ -1,9 +1,12 @@
 """Benchmark decontamination by template canonicalisation.
 
-Texts become templates: numbers, units and names turn into typed placeholders, the rest is folded.  Windows of ``width``
-template tokens of the documents are hash-joined to those of the benchmark items.  Hits on one diagonal (document position
-less item position) align a copy; the values that fill its slots must map consistently, each benchmark value to one document
-value of the copy, which tells a re-parameterised question from text that merely has the same frame.
+Texts become templates: numbers, units and names turn into typed placeholders, a run of one type into one, the rest is
+folded.  A capitalised word that starts a sentence may be a name or not, so a text is read both ways.  Windows of ``width``
+template tokens of the documents are hash-joined to those of the benchmark items.  Where both readings of an item are mostly
+slots, or the item is shorter than ``width``, its words themselves make the window.  Hits on one diagonal (document position
+less item position), or on diagonals that lie near each other as values of other lengths shift them, align a copy; the values
+that fill its slots must map consistently, each benchmark value to one document value of the copy, which tells a
+re-parameterised question from text that merely has the same frame.
 
 Only document windows whose hash passes a bitmap of the benchmark's hashes (fixed size, see ``common.bitmap``) leave the scan.
 """
@@ -31,7 +34,8 @@ EDGE = ".,;:!?\"'()[]{}«»“”„…*#&|<>-_"
 
 
 class Canon(dict):
-    """token bytes -> 9 bytes: hash of the canonical token and flags (kind, may be a name, ends a sentence, empty)."""
+    """token bytes -> 17 bytes: hashes of the canonical and of the folded token, and flags (kind, may be a name, ends a
+    sentence, empty, ends a run)."""
 
     limit = 400_000
 
@@ -51,95 +55,152 @@ class Canon(dict):
         else:
             kind, text = LITERAL, low
         named = kind == LITERAL and len(core) > 1 and core[:1].isupper() and core[1:].islower()
-        flags = kind | named << 2 | ends << 3 | (not text) << 4
-        self[token] = made = xxhash.xxh64_digest(text.encode()) + bytes([flags])
+        flags = kind | named << 2 | ends << 3 | (not text) << 4 | (ends or raw[-1:] in (",", ";")) << 5
+        self[token] = made = xxhash.xxh64_digest(text.encode()) + xxhash.xxh64_digest(low.encode()) + bytes([flags])
         return made
 
 
-ROW = np.dtype([("h", "<u8"), ("f", "u1")])
+ROW = np.dtype([("h", "<u8"), ("l", "<u8"), ("f", "u1")])
 NAME_HASH = np.frombuffer(xxhash.xxh64_digest(b"\x00name"), np.uint64)[0]
 
 
-def template(text: str | None, cache: Canon) -> tuple[np.ndarray, np.ndarray, list[bytes]]:
-    """(hashes, kinds, tokens) of a text's template.  A capitalised word is a name unless it starts a sentence."""
-    tokens = utf8(text).split()
-    rows = np.frombuffer(b"".join(map(cache.__getitem__, tokens)), ROW)
-    flags = rows["f"]
-    full = np.flatnonzero(flags & 16 == 0)
-    if len(full) < len(tokens):
-        rows, flags, tokens = rows[full], flags[full], [tokens[i] for i in full.tolist()]
-    start = np.concatenate([[True], (flags[:-1] & 8) > 0])[: len(flags)]
-    name = ((flags & 4) > 0) & ~start
-    hashes = np.where(name, NAME_HASH, rows["h"])
-    return hashes, np.where(name, NAME, flags & 3).astype(np.int8), tokens
+class Reading:
+    """A text as template: hash and kind of each slot or word, its first token and the token after its last."""
+
+    def __init__(self, hashes: np.ndarray, kind: np.ndarray, first: np.ndarray, n: int) -> None:
+        self.hashes, self.kind, self.first, self.past = hashes, kind, first, np.append(first[1:], n)
 
+    def windows(self, width: int) -> tuple[np.ndarray, np.ndarray]:
+        """(window hashes, usable): a window of mostly slots says nothing and is not used."""
+        runs = runs_of(np.ascontiguousarray(self.hashes), width)
+        slots = np.concatenate([[0], np.cumsum(self.kind > 0)])
+        return runs, (slots[width:] - slots[:-width]) * 2 <= width if len(runs) else np.zeros(0, bool)
 
-def _windows(kind: np.ndarray, hashes: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
-    """(window hashes, usable): a window of mostly slots says nothing and is not used."""
-    runs = runs_of(np.ascontiguousarray(hashes), width)
-    slots = np.concatenate([[0], np.cumsum(kind > 0)])
-    return runs, (slots[width:] - slots[:-width]) * 2 <= width if len(runs) else np.zeros(0, bool)
+    def slots(self, at: int, width: int, words: list[bytes]) -> list[str]:
+        value = lambda j: " ".join(w.decode("utf-8", "replace").strip(EDGE).casefold() for w in words[self.first[j] : self.past[j]])
+        return [f"{self.kind[j]}{j - at}:{value(j)}" for j in range(at, at + width) if self.kind[j]]
 
 
-def _emit(width: int, bits: np.ndarray | None):
-    names = ["id", "row_hash", "at", "hash", "size", "slots"]
+def readings(text: str | None, cache: Canon) -> tuple[list[Reading], Reading, list[bytes]]:
+    """(templates, the words themselves, tokens).  A capitalised word is a name; the second template, made where it
+    differs, takes those that start a sentence as words.  Runs of one kind within a sentence become one slot."""
+    tokens = utf8(text).split()
+    rows = np.frombuffer(b"".join(map(cache.__getitem__, tokens)), ROW)
+    full = np.flatnonzero(rows["f"] & 16 == 0)
+    if len(full) < len(tokens):
+        # An empty token (a dash, a quote) may still end the sentence of the word before it.
+        start = np.concatenate([[True], (rows["f"][:-1] & 8) > 0])[full]
+        rows, tokens = rows[full], [tokens[i] for i in full.tolist()]
+        start |= np.concatenate([[True], (rows["f"][:-1] & 8) > 0])[: len(rows)]
+    else:
+        start = np.concatenate([[True], (rows["f"][:-1] & 8) > 0])[: len(rows)]
+    flags, n = rows["f"], len(rows)
+    may = (flags & 4) > 0
+    open_end = np.concatenate([[False], (flags[:-1] & 32) == 0])[:n]
+    out = []
+    for name in (may, may & ~start):
+        kind = np.where(name, NAME, flags & 3).astype(np.int8)
+        same = open_end & (kind > 0) & (kind == np.concatenate([[-1], kind[:-1]])[:n])
+        first = np.flatnonzero(~same)
+        out.append(Reading(np.where(name, NAME_HASH, rows["h"])[first], kind[first], first, n))
+        if not (may & start).any():
+            break
+    return out, Reading(rows["l"].copy(), np.zeros(n, np.int8), np.arange(n), n), tokens
+
+
+def _item_windows(text: str | None, cache: Canon, width: int) -> Iterator[tuple[int, int, int, int, list[str]]]:
+    """(place, hash, size, literal width or 0, slots) of a benchmark item."""
+    templates, words, tokens = readings(text, cache)
+    n = len(tokens)
+    if n < 3:
+        return
+    covered = np.zeros(n, bool)
+    for r in templates:
+        runs, use = r.windows(width)
+        for a in np.flatnonzero(use).tolist():
+            covered[r.first[a] : r.past[a + width - 1]] = True
+            yield int(r.first[a]), int(runs[a]), n, 0, r.slots(a, width, tokens)
+    # What no template window covers is matched word by word.
+    wide = min(width, n)
+    runs = runs_of(words.hashes, wide)
+    for a in range(len(runs)):
+        if not covered[a : a + wide].any():
+            yield a, int(runs[a]), n, wide, []
+
+
+def _emit(width: int, bits: np.ndarray | None, literal: tuple[int, ...] = ()):
+    """Windows of items (``bits`` None) or, of documents, those whose hash may be an item's; ``literal`` are the widths of
+    the items' windows of words."""
+    names = ["id", "row_hash", "at", "hash", "size", "wide", "slots"]
+
+    def of_document(text: str | None, cache: Canon) -> Iterator[tuple[int, int, int, int, list[str]]]:
+        templates, words, tokens = readings(text, cache)
+        for r in templates:
+            runs, use = r.windows(width)
+            if len(runs):
+                for a in np.flatnonzero(use & in_bitmap(bits, runs)).tolist():
+                    yield int(r.first[a]), int(runs[a]), len(tokens), 0, r.slots(a, width, tokens)
+        for wide in literal:
+            runs = runs_of(words.hashes, wide)
+            if len(runs):
+                for a in np.flatnonzero(in_bitmap(bits, runs)).tolist():
+                    yield a, int(runs[a]), len(tokens), wide, []
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache = Canon()
         for batch in batches:
-            owner, place, found, sizes, slots = [], [], [], [], []
+            owner, found = [], []
             for i, t in enumerate(batch.column(2)):
-                hashes, kind, tokens = template(t.as_py(), cache)
-                wide = width if bits is not None else min(width, len(hashes))
-                if len(hashes) < max(wide, 3):
-                    continue
-                runs, use = _windows(kind, hashes, wide)
-                if bits is not None:
-                    use = use & in_bitmap(bits, runs)
-                at = np.flatnonzero(use)
-                if not len(at):
-                    continue
-                owner.append(np.full(len(at), i))
-                place.append(at)
-                found.append(runs[at])
-                sizes.append(np.full(len(at), len(hashes)))
-                for a in at.tolist():
-                    slots.append([f"{kind[j]}{j - a}:" + tokens[j].decode("utf-8", "replace").strip(EDGE).casefold() for j in range(a, a + wide) if kind[j]])
+                made = list(_item_windows(t.as_py(), cache, width) if bits is None else of_document(t.as_py(), cache))
+                owner += [i] * len(made)
+                found += made
             if owner:
-                rows = pa.array(np.concatenate(owner))
+                at, hashes, size, wide, slots = zip(*found, strict=True)
+                rows = pa.array(owner, pa.int64())
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).take(rows), batch.column(1).take(rows), pa.array(np.concatenate(place)), pa.array(np.concatenate(found).view(np.int64)), pa.array(np.concatenate(sizes)), pa.array(slots, pa.list_(pa.string()))],
+                    [batch.column(0).take(rows), batch.column(1).take(rows), pa.array(at, pa.int64()), pa.array(np.array(hashes, np.uint64).view(np.int64)), pa.array(size, pa.int64()), pa.array(wide, pa.int64()), pa.array(slots, pa.list_(pa.string()))],
                     names=names,
                 )
 
     return run
 
 
-SCHEMA = "id bigint, row_hash bigint, at bigint, hash bigint, size bigint, slots array<string>"
+SCHEMA = "id bigint, row_hash bigint, at bigint, hash bigint, size bigint, wide bigint, slots array<string>"
+SLACK = 3  # how far apart neighbouring diagonals of one copy may be
 
 
 def find_leaks(docs: DataFrame, benchmark: DataFrame, *, doc_id: str = "doc_id", text: str = "text", item_id: str = "item_id", item_text: str = "text", width: int = WIDTH, least_share: float = 0.3, least_run: int = 5) -> DataFrame:
     """(doc_id, row_hash, item_id, n_windows, item_windows, share, n_slots, inconsistent, reparameterised): copies of items.
 
-    A document leaks an item if, on one diagonal, ``least_run`` windows or ``least_share`` of the item's windows match and
-    their slots map consistently.  One row per document and item (the diagonal with most windows).  ``reparameterised``:
-    some slot has another value than in the item.  Items of fewer than ``width`` template tokens, null and empty ones match
-    nothing by windows and are skipped; null and empty documents leak nothing.  Repeated rows give equal leaks once.
+    A document leaks an item if, on one diagonal or a chain of near ones, ``least_run`` windows or ``least_share`` of the
+    item's windows match and their slots map consistently.  One row per document and item (the line with most windows).
+    ``reparameterised``: some slot has another value than in the item.  Items of fewer than ``width`` template tokens match
+    by their own words, those of fewer than three, null and empty ones match nothing; null and empty documents leak nothing.
+    Repeated rows give equal leaks once.
     """
     spark = docs.sparkSession
     items = benchmark.select(F.col(item_id).cast("bigint").alias("id"), F.lit(0).cast("bigint").alias("row_hash"), F.col(item_text).cast("string").alias("text"))
     known = stage(items.mapInArrow(_emit(width, None), SCHEMA))
     bits = spark.sparkContext.broadcast(bitmap(spark, known.select("hash").distinct(), "hash"))
     rows = docs.select(F.col(doc_id).cast("bigint").alias("id"), F.xxhash64(text).alias("row_hash"), F.col(text).cast("string").alias("text"))
-    sent = stage(rows.mapInArrow(lambda it: _emit(width, bits.value)(it), SCHEMA))
+    literal = tuple(r["wide"] for r in known.where("wide > 0").select("wide").distinct().collect())  # ``width`` values at most
+    sent = stage(rows.mapInArrow(lambda it: _emit(width, bits.value, literal)(it), SCHEMA))
     return _align(sent, known, least_share, least_run)
 
 
 def _align(sent: DataFrame, known: DataFrame, least_share: float, least_run: int) -> DataFrame:
-    have = known.groupBy("id").agg(F.count(F.lit(1)).alias("item_windows"))
+    have = known.groupBy("id").agg(F.count_distinct("at").alias("item_windows"))
     k, s = known.alias("k"), sent.distinct().alias("s")
-    met = s.join(k, F.expr("s.hash = k.hash")).select("s.id", "s.row_hash", F.col("k.id").alias("item_id"), (F.col("s.at") - F.col("k.at")).alias("diagonal"), F.col("k.at").alias("at"), F.col("s.slots").alias("here"), F.col("k.slots").alias("there"))
-    met = stage(met)
+    met = s.join(k, F.expr("s.hash = k.hash and s.wide = k.wide")).select("s.id", "s.row_hash", F.col("k.id").alias("item_id"), (F.col("s.at") - F.col("k.at")).alias("diagonal"), F.col("k.at").alias("at"), F.col("s.slots").alias("here"), F.col("k.slots").alias("there"))
+    # Diagonals of a document and item in order; a step of more than SLACK starts a new chain.
+    lines = met.select("id", "row_hash", "item_id", "diagonal").distinct()
+    order = Window.partitionBy("id", "row_hash", "item_id").orderBy("diagonal")
+    lines = lines.withColumn("new", F.coalesce(F.col("diagonal") - F.lag("diagonal").over(order) > SLACK, F.lit(False)).cast("int"))
+    lines = lines.withColumn("chain", F.sum("new").over(order)).drop("new")
+    m, c = met.alias("m"), lines.alias("c")
+    met = m.join(c, F.expr("m.id <=> c.id and m.row_hash = c.row_hash and m.item_id <=> c.item_id and m.diagonal = c.diagonal")).select("m.*", "c.chain")
+    both = F.array(F.struct(F.lit(0).alias("kind"), F.col("diagonal").alias("number")), F.struct(F.lit(1).alias("kind"), F.col("chain").alias("number")))
+    met = stage(met.withColumn("diagonal", F.explode(both)).drop("chain"))
     line = ["id", "row_hash", "item_id", "diagonal"]
     runs = met.groupBy(*line).agg(F.count_distinct("at").alias("n_windows"))
     pairs = met.where("size(here) > 0").select(*line, F.explode(F.arrays_zip("here", "there")).alias("z"))
