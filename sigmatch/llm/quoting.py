@@ -2,8 +2,10 @@
 
 A line's quote level is the number of ``>`` it starts with (blanks between them allowed).  Lines of one message with level
 0 are its own words; neighbouring lines of one deeper level form a quoted passage.  Passages are normalised (case, blanks
-and punctuation folded) and hashed, and joined to the messages whose own text, or one of whose paragraphs, has that hash:
-the latest such message before the quoting one in the same conversation is what it replies to.  A message without a link
+and punctuation folded) and hashed, and joined to the messages whose own text, or one of whose paragraphs, has that hash.
+Messages and passages are also cut into pieces, once at line ends and sentence ends and once at blank lines and sentence ends
+(so that other line breaks do not matter); a message that holds all pieces of a passage in a row is one it may come from.  The
+latest such message before the quoting one in the same conversation is what it replies to.  A message without a link
 replies to the one before it.  Conversations come out without quotes, each message with its parent, its thread (the chain
 of quoted messages it hangs on) and its place in reply order.
 """
@@ -27,6 +29,36 @@ def normal(text: Column) -> Column:
     return F.trim(F.regexp_replace(F.lower(text), r"[^\p{L}\p{N}]+", " "))
 
 
+#: Where texts are cut into pieces, by kind: sentences within lines, sentences within paragraphs.
+CUTS = (r"\n|(?<=[.!?…。])[ \t]+", r"\n\s*\n|(?<=[.!?…。])\s+")
+
+
+def _pieces(text: str) -> Column:
+    """array<struct<kind, place, n, hash>>: the pieces of a text in order, ``n`` of a kind; kind -1 is the whole text."""
+    out = [F.transform(F.filter(F.array(normal(F.col(text))), lambda x: x != ""), lambda x: F.struct(F.lit(-1).alias("kind"), F.lit(0).alias("place"), F.lit(1).alias("n"), F.xxhash64(x).alias("hash")))]
+    for kind, cut in enumerate(CUTS):
+        some = F.filter(F.transform(F.split(text, cut), normal), lambda x: x != "")
+        out.append(F.transform(some, lambda x, i: F.struct(F.lit(kind).alias("kind"), i.alias("place"), F.size(some).alias("n"), F.xxhash64(x).alias("hash"))))  # noqa: B023
+    return F.concat(*out)
+
+
+def _sources(cut: DataFrame) -> DataFrame:
+    """(id, number, said_turn): for each quote the latest earlier turn of its conversation that holds it."""
+    quoted = cut.where("n_quotes > 0").select("id", "conv_id", F.col("turn").alias("at"), F.posexplode("quotes").alias("number", "quote"))
+    quoted = quoted.select("id", "conv_id", "at", "number", F.explode(_pieces("quote")).alias("p")).select("id", "conv_id", "at", "number", "p.*")
+    quoted = stage(quoted)
+    # Conversations without quotes stay out, and of the rest only pieces that a quote asks for travel on.
+    said = cut.where("turn is not null and content <> ''").join(quoted.select("conv_id").distinct(), "conv_id", "left_semi")
+    said = said.select(F.col("id").alias("source"), "conv_id", F.col("turn").alias("said_turn"), "content")
+    whole = F.array_distinct(F.filter(F.transform(F.split("content", r"\n\s*\n"), normal), lambda x: x != ""))
+    whole = F.transform(whole, lambda x: F.struct(F.lit(-1).alias("kind"), F.lit(0).alias("place"), F.lit(1).alias("n"), F.xxhash64(x).alias("hash")))
+    said = said.select("source", "conv_id", "said_turn", F.explode(F.concat(_pieces("content"), whole)).alias("p")).select("source", "conv_id", "said_turn", "p.kind", F.col("p.place").alias("said_place"), "p.hash")
+    said = said.join(quoted.select("conv_id", "kind", "hash").distinct(), ["conv_id", "kind", "hash"], "left_semi").distinct()
+    met = quoted.join(said, ["conv_id", "kind", "hash"]).where("said_turn < at").withColumn("start", F.col("said_place") - F.col("place"))
+    held = met.groupBy("id", "number", "kind", "source", "said_turn", "start").agg(F.count(F.lit(1)).alias("held"), F.first("n").alias("n")).where("held = n")
+    return held.groupBy("id", "number").agg(F.max("said_turn").alias("said_turn"))
+
+
 def _lines(text: str) -> Column:
     lines = F.split(F.regexp_replace(F.coalesce(F.col(text), F.lit("")), "\r\n?", "\n"), "\n", -1)
     return F.transform(lines, lambda x: F.struct(level(x).alias("level"), F.regexp_replace(x, PREFIX, "").alias("line")))
@@ -64,15 +96,7 @@ def link(messages: DataFrame, *, conversation: str = "conv_id", turn: str = "tur
     )
     cut = cut.withColumn("content", F.regexp_replace(own, r"^\s+|\s+$", "")).withColumn("quotes", F.expr("filter(blocks, b -> b.level > 0)"))
     cut = stage(cut.select(F.monotonically_increasing_id().alias("id"), "conv_id", "turn", "role", "content", F.size("quotes").alias("n_quotes"), F.coalesce(F.array_max(F.expr("transform(quotes, b -> b.level)")), F.lit(0)).alias("max_level"), F.expr("transform(quotes, b -> b.text)").alias("quotes")))
-    quoted = cut.where("n_quotes > 0").select("id", "conv_id", F.col("turn").alias("at"), F.posexplode("quotes").alias("number", "quote"))
-    quoted = quoted.withColumn("hash", F.xxhash64(normal(F.col("quote")))).where(normal(F.col("quote")) != "")
-    passages = F.array_distinct(F.filter(F.concat(F.array(F.col("content")), F.split("content", r"\n\s*\n|\n")), lambda x: normal(x) != ""))
-    said = cut.where("turn is not null").select("conv_id", F.col("turn").alias("said_turn"), F.explode(passages).alias("passage"))
-    said = said.select("conv_id", "said_turn", F.xxhash64(normal(F.col("passage"))).alias("hash"))
-    # The same words said in many turns: only the turns a quote asks for travel on.
-    asked = quoted.select("conv_id", "hash").distinct()
-    said = said.join(asked, ["conv_id", "hash"], "left_semi").distinct()
-    met = quoted.join(said, ["conv_id", "hash"]).where("said_turn < at").groupBy("id", "number").agg(F.max("said_turn").alias("said_turn"))
+    met = _sources(cut)
     linked = met.groupBy("id").agg(F.max("said_turn").alias("quoted_turn"), F.count(F.lit(1)).alias("n_linked"))
     order = Window.partitionBy("conv_id").orderBy(F.col("turn").asc_nulls_first(), "id")
     out = cut.drop("quotes").join(linked, "id", "left").withColumn("before", F.last("turn", True).over(order.rowsBetween(Window.unboundedPreceding, -1)))
