@@ -44,17 +44,23 @@ def _vote(digests: bytes, width: int) -> bytes:
     return np.packbits(counts * 2 > n).tobytes()
 
 
-def fingerprint_bytes(text: str | None, shingle: int = 4, words: int = 1) -> bytes:
-    """8 * ``words`` bytes; zero for a text without words; the whole sequence is the shingle of a shorter text."""
+def grams_of(text: str | None, shingle: int) -> list[bytes]:
+    """Word shingles in lower case, none of a text without words; the whole sequence is the shingle of a shorter text."""
     ws = utf8(text).lower().split()
     if not ws:
-        return bytes(8 * words)
+        return []
     whole = b" ".join(ws)
     if len(ws) <= shingle:
-        grams: list[bytes] = [whole]
-    else:
-        ends = list(accumulate(len(w) + 1 for w in ws))
-        grams = [whole[s : e - 1] for s, e in zip([0, *ends], ends[shingle - 1 :], strict=False)]
+        return [whole]
+    ends = list(accumulate(len(w) + 1 for w in ws))
+    return [whole[s : e - 1] for s, e in zip([0, *ends], ends[shingle - 1 :], strict=False)]
+
+
+def fingerprint_bytes(text: str | None, shingle: int = 4, words: int = 1) -> bytes:
+    """8 * ``words`` bytes; zero for a text without words; the whole sequence is the shingle of a shorter text."""
+    grams = grams_of(text, shingle)
+    if not grams:
+        return bytes(8 * words)
     if words == 1:
         return _vote(b"".join(map(xxhash.xxh64_digest, grams, repeat(42))), 8)
     return _vote(b"".join(map(xxhash.xxh3_128_digest, grams, repeat(42))), 16)
@@ -254,16 +260,18 @@ def fingerprint_hex(word: str = "w0") -> F.Column:
     return F.lower(F.lpad(F.hex(word), 16, "0"))
 
 
-def keep_one(docs: DataFrame, *, shingle: int = 5, words: int = 2, segments: int = 6, radius: int = 17) -> DataFrame:
+def keep_one(docs: DataFrame, *, shingle: int = 5, least: float = 0.8) -> DataFrame:
     """Rows of ``docs`` with one row of each near-duplicate group kept: that with the smallest doc_id.
 
-    128-bit fingerprints of five-word shingles; 17 differing bits is where texts whose shingles have a Jaccard similarity
-    of about 0.83 lie in the mean, and chance pairs practically never.  Rows without words hold nothing to compare and
-    are kept; so are rows with a null doc_id.  Of repeated rows with the id that stays, one remains.
+    Linked are all texts whose sets of five-word shingles have a Jaccard similarity of ``least`` or more, by the exact join
+    of ``shingles``: fingerprints lose a part of them at any radius that stays affordable.  Rows without words hold
+    nothing to compare and are kept; so are rows with a null doc_id.  Of repeated rows with the id that stays, one remains.
     """
+    from .shingles import similar
+
     worded = F.coalesce(F.col("text"), F.lit("")).rlike(r"[^\x20\x09-\x0D]") & F.col("doc_id").isNotNull()
     some = docs.where(worded)
-    best = near_duplicates(some, shingle=shingle, words=words, segments=segments, radius=radius)
+    best = similar(some, shingle=shingle, least=least)
     stay = best.where("doc_id = component_id").select(F.col("doc_id").alias("__stay")).distinct()
     order = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
     kept = some.join(stay, some["doc_id"] == F.col("__stay"), "left_semi")
