@@ -16,6 +16,7 @@ import xxhash
 from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, DataType, MapType, StructType
 
 WORD = r"[^\x20\x09-\x0D]+"
 MASK64 = (1 << 64) - 1
@@ -49,6 +50,36 @@ def stage(df: DataFrame, codec: str = "snappy") -> DataFrame:
     return spark.read.schema(schema).parquet(path)
 
 
+def packed(docs: DataFrame) -> Column:
+    """The caller's columns as one struct, so that their names cannot clash with an operator's own."""
+    return F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
+
+
+def unpacked(docs: DataFrame) -> list[Column]:
+    return [F.col(f"row.`{c}`") for c in docs.columns]
+
+
+def free(name: str, taken: list[str]) -> str:
+    """``name``, with as many ``_`` behind it as it takes to differ from the names taken (in any case of letters)."""
+    low = {t.lower() for t in taken}
+    while name.lower() in low:
+        name += "_"
+    return name
+
+
+def _sorts(kind: DataType) -> bool:
+    if isinstance(kind, ArrayType):
+        return _sorts(kind.elementType)
+    if isinstance(kind, StructType):
+        return all(_sorts(f.dataType) for f in kind.fields)
+    return not isinstance(kind, MapType) and kind.typeName() not in ("variant", "interval")
+
+
+def sortable(docs: DataFrame) -> list[str]:
+    """The columns of ``docs`` that have an order (maps have none)."""
+    return [f.name for f in docs.schema.fields if _sorts(f.dataType)]
+
+
 def utf8(text: str | None) -> bytes:
     return b"" if text is None else text.encode("utf-8", "surrogatepass")
 
@@ -56,7 +87,7 @@ def utf8(text: str | None) -> bytes:
 class Digests(dict):
     """word -> 8 bytes of XXH64; a cache of bounded size."""
 
-    limit = 400_000
+    limit = 100_000
 
     def __missing__(self, word: bytes) -> bytes:
         if len(self) >= self.limit:
@@ -70,6 +101,30 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(29))
 
 
+_CHUNK = 1 << 18
+_POWER = np.cumprod(np.full(4096, 0x9E3779B97F4A7C15, np.uint64))
+
+
+def word_hashes(line: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """(hash, first byte) of each word of a text whose words are joined by single spaces, without an object per word; in
+    chunks, so that the memory beyond the result does not grow with the text."""
+    hashes, starts, at = [], [], 0
+    while at < len(line):
+        end = line.find(b" ", at + _CHUNK) if len(line) - at > _CHUNK else -1
+        end = len(line) if end < 0 else end
+        part = np.frombuffer(line, np.uint8, end - at, at)
+        gap = np.flatnonzero(part == 32)
+        start = np.concatenate([[0], gap + 1])
+        length = np.diff(np.append(start, len(part) + 1))
+        place = np.arange(len(part)) - np.repeat(start, length)[: len(part)]
+        value = (part.astype(np.uint64) + np.uint64(1)) * _POWER[place & 4095]
+        value[gap] = 0
+        hashes.append(mix64(np.add.reduceat(value, start) + length.astype(np.uint64)))
+        starts.append(start + at)
+        at = end + 1
+    return np.concatenate([np.zeros(0, np.uint64), *hashes]), np.concatenate([np.zeros(0, np.int64), *starts])
+
+
 #: Odd multipliers of the rolling combination, any will do.
 ODD = (0xBF58476D1CE4E5B9, 0x94D049BB133111EB, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3)
 

@@ -13,7 +13,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, hex_key
+from .common import WORD, hex_key, packed, sortable
 
 WEIGHTS = (3, 1, 2)
 
@@ -75,19 +75,21 @@ def mix(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", source:
 
 def take(docs: DataFrame, **settings) -> DataFrame:
     """The mixture itself, with the columns of ``docs``: a whole copy of a row for each epoch, and the row once more with
-    its first ``extra`` words if the cut falls into it (whole if it takes all of them)."""
-    names = docs.columns
+    its first ``extra`` words if the cut falls into it (whole if it takes all of them).  Of repeated rows those that come
+    first by their columns are cut last; columns may have any name."""
     # One key for a row and its repeats; window and join share the exchange that moves the texts.
-    plan = mix(docs, **settings).groupBy(hex_key("doc_id", "source", "text_key").alias("__k"))
-    plan = plan.agg(F.max("epochs").alias("__epochs"), F.sum("extra").alias("__spare"), F.max("size").alias("__size"))
-    d = docs.withColumn("__k", hex_key("doc_id", "source", F.xxhash64("text")))
+    plan = mix(docs, **settings).groupBy(hex_key("doc_id", "source", "text_key").alias("key"))
+    plan = plan.agg(F.max("epochs").alias("epochs"), F.sum("extra").alias("spare"), F.max("size").alias("size"))
+    key = hex_key(*[F.col(f"row.{c}").cast("string") for c in ("doc_id", "source")], F.xxhash64("row.text").cast("string"))
+    d = docs.select(packed(docs)).withColumn("key", key)
     # What the cut takes of repeated rows goes to the first of them, whole rows first.
-    d = d.withColumn("__twin", F.row_number().over(Window.partitionBy("__k").orderBy(F.monotonically_increasing_id())) - 1)
-    j = d.join(plan, "__k").withColumn("__extra", F.expr("greatest(0L, least(__size, __spare - __twin * __size))"))
-    parts = F.expr("concat(array_repeat(__size, cast(__epochs as int)), case when __extra > 0 then array(__extra) else array() end)")
-    j = j.withColumn("__part", F.explode(parts))
-    cut = F.expr(r"case when __part = __size then text else array_join(slice(regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+', 0), 1, cast(__part as int)), ' ') end")
-    return j.withColumn("text", cut).select(*[F.col(f"`{c}`") for c in names])
+    order = Window.partitionBy("key").orderBy(*[F.col(f"row.`{c}`") for c in sortable(docs)])
+    d = d.withColumn("twin", F.row_number().over(order) - 1)
+    j = d.join(plan, "key").withColumn("extra", F.expr("greatest(0L, least(size, spare - twin * size))"))
+    parts = F.expr("concat(array_repeat(size, cast(epochs as int)), case when extra > 0 then array(extra) else array() end)")
+    j = j.withColumn("part", F.explode(parts))
+    cut = F.expr(r"case when part = size then row.text else array_join(slice(regexp_extract_all(row.text, '[^\\x20\\x09-\\x0D]+', 0), 1, cast(part as int)), ' ') end")
+    return j.select(*[cut.alias(c) if c == "text" else F.col(f"row.`{c}`") for c in docs.columns])
 
 
 SQL_MIX = r"""

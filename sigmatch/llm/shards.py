@@ -16,7 +16,7 @@ import random
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import hex_key, stage
+from .common import free, hex_key, packed, stage, unpacked
 
 
 def hypergeometric(rng: random.Random, good: int, bad: int, drawn: int) -> int:
@@ -68,50 +68,57 @@ def communication_matrix(blocks: list[int], shards: list[int], seed: int) -> lis
     return out
 
 
-def shard(docs: DataFrame, *, n_shards: int = 24, doc_id: str = "doc_id", text: str = "text", seed: int = 20, digits: int = 2) -> DataFrame:
-    """``docs`` plus ``__shard`` (0 to n_shards - 1) and ``__slot`` (0, 1, ... within the shard).
+def shard(docs: DataFrame, *, n_shards: int = 24, doc_id: str = "doc_id", text: str = "text", seed: int = 20, digits: int | None = None, names: tuple[str, str] = ("__shard", "__slot")) -> DataFrame:
+    """``docs`` plus two columns called ``names``: shard (0 to n_shards - 1) and slot (0, 1, ... within the shard).
 
     Counts of shards are at most one apart.  Keys hash id and content: copies with ids of their own spread, repeated rows
     are interchangeable, and the multiset of results is the same in every rerun.  Null ids and texts count as values.
-    An empty table gives none; with fewer rows than shards some stay empty.
+    An empty table gives none; with fewer rows than shards some stay empty.  A name that ``docs`` has already gets ``_`` behind
+    it.  ``16 ** digits`` blocks; unless given, as many digits as keep a block near a million rows, 4 at most.
     """
-    key = hex_key(F.lit(f"s{seed}"), doc_id, F.xxhash64(text))
-    rows = docs.withColumn("__key", key).withColumn("__block", F.substring("__key", 1, digits))
-    counts = {r["__block"]: r["n"] for r in rows.groupBy("__block").agg(F.count(F.lit(1)).alias("n")).collect()}  # 16 ** digits rows at most
-    names = [f"{i:0{digits}x}" for i in range(16**digits)]
+    parts = [F.col(f"row.`{doc_id}`").cast("string"), F.xxhash64(F.col(f"row.`{text}`")).cast("string")]
+    rows = docs.select(packed(docs)).withColumn("key", hex_key(F.lit(f"s{seed}"), *parts))
+    if digits is None:
+        total = rows.count()
+        digits = 2 if total <= 1 << 28 else 3 if total <= 1 << 32 else 4
+    rows = rows.withColumn("block", F.substring("key", 1, digits))
+    counts = {r["block"]: r["n"] for r in rows.groupBy("block").agg(F.count(F.lit(1)).alias("n")).collect()}  # 16 ** digits rows at most
+    blocks = [f"{i:0{digits}x}" for i in range(16**digits)]
     total = sum(counts.values())
     sizes = [total // n_shards + (i < total % n_shards) for i in range(n_shards)]
-    matrix = communication_matrix([counts.get(n, 0) for n in names], sizes, seed)
+    matrix = communication_matrix([counts.get(n, 0) for n in blocks], sizes, seed)
     upto = []
     for row in matrix:
         run = 0
         upto.append([run := run + n for n in row])
-    literal = F.from_json(F.lit(json.dumps(dict(zip(names, upto, strict=True)))), "map<string,array<bigint>>")
-    table = docs.sparkSession.range(1).select(F.explode(literal).alias("__block", "__upto"))
-    tie = [F.col(doc_id), F.xxhash64(text)]
-    rows = rows.withColumn("__rank", F.row_number().over(Window.partitionBy("__block").orderBy("__key", *tie)))
-    sent = rows.join(F.broadcast(table), "__block")  # 16 ** digits rows of n_shards numbers
-    sent = sent.withColumn("__shard", F.expr("cast(size(filter(__upto, x -> x < __rank)) as int)")).drop("__upto", "__rank", "__block")
-    again = hex_key(F.lit(f"t{seed}"), doc_id, F.xxhash64(text))
-    sent = sent.withColumn("__key", again).withColumn("__range", F.substring("__key", 1, digits))
-    sums = sent.groupBy("__shard", "__range").agg(F.count(F.lit(1)).alias("n"))
-    sums = sums.select("__shard", "__range", (F.sum("n").over(Window.partitionBy("__shard").orderBy("__range")) - F.col("n")).alias("__offset"))
-    within = F.row_number().over(Window.partitionBy("__shard", "__range").orderBy("__key", *tie))
-    out = sent.withColumn("__in", within).join(sums, ["__shard", "__range"])
-    return out.withColumn("__slot", (F.col("__offset") + F.col("__in") - 1).cast("bigint")).select(*[F.col(f"`{c}`") for c in docs.columns], "__shard", "__slot")
-
-
-def shard_ids(docs: DataFrame, *, n_shards: int = 24, seed: int = 20) -> DataFrame:
+    literal = F.from_json(F.lit(json.dumps(dict(zip(blocks, upto, strict=True)))), "map<string,array<bigint>>")
+    table = docs.sparkSession.range(1).select(F.explode(literal).alias("block", "upto"))
+    rows = rows.withColumn("rank", F.row_number().over(Window.partitionBy("block").orderBy("key", *parts)))
+    sent = rows.join(F.broadcast(table), "block")  # 16 ** digits rows of n_shards numbers
+    sent = sent.select("row", F.expr("cast(size(filter(upto, x -> x < rank)) as int)").alias("shard"))
+    sent = sent.withColumn("key", hex_key(F.lit(f"t{seed}"), *parts)).withColumn("range", F.substring("key", 1, digits))
+    sums = sent.groupBy("shard", "range").agg(F.count(F.lit(1)).alias("n"))
+    sums = sums.select("shard", "range", (F.sum("n").over(Window.partitionBy("shard").orderBy("range")) - F.col("n")).alias("offset"))
+    within = F.row_number().over(Window.partitionBy("shard", "range").orderBy("key", *parts))
+    out = sent.withColumn("in", within).join(sums, ["shard", "range"])
+    named = [free(n, docs.columns) for n in names]
+    return out.select(*unpacked(docs), F.col("shard").alias(named[0]), (F.col("offset") + F.col("in") - 1).cast("bigint").alias(named[1]))
+
+
+def shard_ids(docs: DataFrame, *, n_shards: int = 24, seed: int = 20, digits: int | None = None) -> DataFrame:
     """(doc_id, size, text_crc32, law, shard, slot, grown_shard) for every row; only ids, sizes and hashes travel.
 
-    ``size``: UTF-8 bytes of the text (none for null) plus 8; ``text_crc32`` is null for a null text; the law is ``rows``.
+    ``size``: UTF-8 bytes of the text (none for null) plus 8; ``text_crc32``: of the same bytes, so 0 for null; the law is
+    ``rows``.
     """
-    slim = docs.select("doc_id", (F.coalesce(F.octet_length("text"), F.lit(0)) + 8).cast("bigint").alias("size"), F.crc32(F.col("text").cast("binary")).alias("text_crc32"), F.xxhash64("text").alias("text"))
-    dealt = shard(stage(slim), n_shards=n_shards, seed=seed)
-    return dealt.select("doc_id", "size", "text_crc32", F.lit("rows").alias("law"), F.col("__shard").alias("shard"), F.col("__slot").alias("slot"), F.lit(None).cast("int").alias("grown_shard"))
+    bytes_ = F.coalesce(F.col("text").cast("string").cast("binary"), F.lit(b""))
+    slim = docs.select("doc_id", (F.octet_length(bytes_) + 8).cast("bigint").alias("size"), F.crc32(bytes_).alias("text_crc32"), F.xxhash64("text").alias("text"))
+    dealt = shard(stage(slim), n_shards=n_shards, seed=seed, digits=digits, names=("shard", "slot"))
+    return dealt.select("doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
 
 
 def write_shards(docs: DataFrame, path: str, **settings) -> None:
     """Parquet by shard, in slot order within each file."""
     dealt = shard(docs, **settings)
-    dealt.repartition("__shard").sortWithinPartitions("__shard", "__slot").write.partitionBy("__shard").parquet(path)
+    number, slot = dealt.columns[-2:]
+    dealt.repartition(number).sortWithinPartitions(number, slot).write.partitionBy(number).parquet(path)

@@ -21,10 +21,10 @@ from itertools import accumulate, repeat
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import connected_components, stage, utf8
+from .common import bitmap, connected_components, packed, passes, sortable, stage, unpacked, utf8
 
 #: byte value -> eight byte-wide counters, bit 7 (the first in print) in the lowest byte
 _SPREAD = np.array([sum(((v >> (7 - j)) & 1) << (8 * j) for j in range(8)) for v in range(256)], dtype=np.uint64)
@@ -265,15 +265,26 @@ def keep_one(docs: DataFrame, *, shingle: int = 5, least: float = 0.8) -> DataFr
 
     Linked are all texts whose sets of five-word shingles have a Jaccard similarity of ``least`` or more, by the exact join
     of ``shingles``: fingerprints lose a part of them at any radius that stays affordable.  Rows without words hold
-    nothing to compare and are kept; so are rows with a null doc_id.  Of repeated rows with the id that stays, one remains.
+    nothing to compare and are kept; so are rows with a null doc_id.  Texts under one id are told apart by their hash; of
+    repeated rows (id and text) that stay, the first by its columns remains.  Columns may have any name.
+
+    Only rows that may go are shuffled: the others are told by a bitmap of fixed size.
     """
     from .shingles import similar
 
+    spark = docs.sparkSession
     worded = F.coalesce(F.col("text"), F.lit("")).rlike(r"[^\x20\x09-\x0D]") & F.col("doc_id").isNotNull()
-    some = docs.where(worded)
-    best = similar(some, shingle=shingle, least=least)
-    stay = best.where("doc_id = component_id").select(F.col("doc_id").alias("__stay")).distinct()
-    order = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
-    kept = some.join(stay, some["doc_id"] == F.col("__stay"), "left_semi")
-    one = kept.groupBy("doc_id").agg(F.min(order).alias("row")).select("row.*")
-    return one.select(*docs.columns).unionByName(docs.where(~worded))
+    best = similar(docs.where(worded).select("doc_id", "text"), shingle=shingle, least=least)
+    stays = (F.col("doc_id") == F.col("component_id")) & (F.col("text_hash") == F.col("component_text"))
+    told = best.groupBy("doc_id", "text_hash").agg(F.max(stays).alias("stays"), F.count(F.lit(1)).alias("copies"))
+    told = stage(told.where("not stays or copies > 1").select("doc_id", "text_hash", "stays"))
+    key = lambda a, b: F.xxhash64(a, b)
+    bits = spark.sparkContext.broadcast(bitmap(spark, told.select(key("doc_id", "text_hash").alias("key")), "key"))
+    rows = docs.select(packed(docs), F.xxhash64("text").alias("hash"), worded.alias("worded"))
+    rows = rows.withColumn("maybe", F.col("worded") & passes(bits)(key(F.col("row.doc_id"), F.col("hash"))))
+    t = told.select(F.col("doc_id").alias("id"), F.col("text_hash").alias("hash"), "stays")
+    some = rows.where("maybe").join(t, (F.col("row.doc_id") == t["id"]) & (rows["hash"] == t["hash"]), "left").select("row", "id", rows["hash"], "stays")
+    first = Window.partitionBy("id", "hash").orderBy(*[F.col(f"row.`{c}`") for c in sortable(docs)])
+    one = some.where("stays").withColumn("nth", F.row_number().over(first)).where("nth = 1")
+    left = rows.where("not maybe").select("row").unionByName(some.where("id is null").select("row")).unionByName(one.select("row"))
+    return left.select(*unpacked(docs))
