@@ -5,8 +5,8 @@ folded.  A capitalised word that starts a sentence may be a name or not, so a te
 template tokens of the documents are hash-joined to those of the benchmark items.  Where both readings of an item are mostly
 slots, or the item is shorter than ``width``, its words themselves make the window.  Hits on one diagonal (document position
 less item position), or on diagonals that lie near each other as values of other lengths shift them, align a copy; the values
-that fill its slots must map consistently, each benchmark value to one document value of the copy, which tells a
-re-parameterised question from text that merely has the same frame.
+that fill its slots must map consistently, one to one between benchmark and document, which tells a re-parameterised
+question from text that merely has the same frame.
 
 Only document windows whose hash passes a bitmap of the benchmark's hashes (fixed size, see ``common.bitmap``) leave the scan.
 """
@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import bitmap, in_bitmap, runs_of, stage, utf8
+from .common import bitmap, in_bitmap, packed, runs_of, stage, unpacked, utf8
 
 WIDTH = 8
 LITERAL, NUMBER, UNIT, NAME = 0, 1, 2, 3
@@ -166,6 +166,7 @@ def _emit(width: int, bits: np.ndarray | None, literal: tuple[int, ...] = ()):
 
 
 SCHEMA = "id bigint, row_hash bigint, at bigint, hash bigint, size bigint, wide bigint, slots array<string>"
+SALT = 16
 SLACK = 3  # how far apart neighbouring diagonals of one copy may be
 
 
@@ -173,7 +174,8 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, *, doc_id: str = "doc_id",
     """(doc_id, row_hash, item_id, n_windows, item_windows, share, n_slots, inconsistent, reparameterised): copies of items.
 
     A document leaks an item if, on one diagonal or a chain of near ones, ``least_run`` windows or ``least_share`` of the
-    item's windows match and their slots map consistently.  One row per document and item (the line with most windows).
+    item's windows match and their slots map consistently: at most half of the item's slot values may have two values in
+    the document or share theirs with another value of the item.  One row per document and item (the line with most windows).
     ``reparameterised``: some slot has another value than in the item.  Items of fewer than ``width`` template tokens match
     by their own words, those of fewer than three, null and empty ones match nothing; null and empty documents leak nothing.
     Repeated rows give equal leaks once.
@@ -190,8 +192,13 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, *, doc_id: str = "doc_id",
 
 def _align(sent: DataFrame, known: DataFrame, least_share: float, least_run: int) -> DataFrame:
     have = known.groupBy("id").agg(F.count_distinct("at").alias("item_windows"))
-    k, s = known.alias("k"), sent.distinct().alias("s")
-    met = s.join(k, F.expr("s.hash = k.hash and s.wide = k.wide")).select("s.id", "s.row_hash", F.col("k.id").alias("item_id"), (F.col("s.at") - F.col("k.at")).alias("diagonal"), F.col("k.at").alias("at"), F.col("s.slots").alias("here"), F.col("k.slots").alias("there"))
+    # A window that a benchmark and very many documents share is dealt over SALT parts; the benchmark's side is repeated.
+    k = known.withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1)))).alias("k")
+    s = sent.distinct().withColumn("part", F.pmod(F.xxhash64("id", "at"), F.lit(SALT)).cast("int")).alias("s")
+    met = s.join(k, F.expr("s.hash = k.hash and s.wide = k.wide and s.part = k.part")).select(
+        "s.id", "s.row_hash", F.col("k.id").alias("item_id"), (F.col("s.at") - F.col("k.at")).alias("diagonal"),
+        F.col("k.at").alias("at"), F.col("s.slots").alias("here"), F.col("k.slots").alias("there"),
+    )
     # Diagonals of a document and item in order; a step of more than SLACK starts a new chain.
     lines = met.select("id", "row_hash", "item_id", "diagonal").distinct()
     order = Window.partitionBy("id", "row_hash", "item_id").orderBy("diagonal")
@@ -206,8 +213,11 @@ def _align(sent: DataFrame, known: DataFrame, least_share: float, least_run: int
     pairs = met.where("size(here) > 0").select(*line, F.explode(F.arrays_zip("here", "there")).alias("z"))
     value = lambda c: F.regexp_replace(c, "^([0-9])[0-9]+:", "$1:")
     pairs = pairs.select(*line, value(F.col("z.there")).alias("there"), value(F.col("z.here")).alias("here")).distinct()
-    by = pairs.groupBy(*line, "there").agg(F.count(F.lit(1)).alias("images"), F.max(F.expr("cast(here <> there as int)")).alias("changed"))
-    slots = by.groupBy(*line).agg(F.count(F.lit(1)).alias("n_slots"), F.sum(F.expr("cast(images > 1 as int)")).alias("inconsistent"), F.max("changed").alias("changed"))
+    # One to one: no item value has two values here, and no value here stands for two of the item.
+    images, sources = (F.count(F.lit(1)).over(Window.partitionBy(*line, c)) for c in ("there", "here"))
+    pairs = pairs.withColumns({"images": images, "sources": sources})
+    clash = F.count_distinct(F.when((F.col("images") > 1) | (F.col("sources") > 1), F.col("there")))
+    slots = pairs.groupBy(*line).agg(F.count_distinct("there").alias("n_slots"), clash.alias("inconsistent"), F.max(F.expr("cast(here <> there as int)")).alias("changed"))
     r, q = runs.alias("r"), slots.alias("q")
     on = "r.id <=> q.id and r.row_hash = q.row_hash and r.item_id <=> q.item_id and r.diagonal = q.diagonal"
     joined = r.join(q, F.expr(on), "left").select("r.*", F.coalesce("q.n_slots", F.lit(0)).alias("n_slots"), F.coalesce("q.inconsistent", F.lit(0)).alias("inconsistent"), (F.coalesce("q.changed", F.lit(0)) > 0).alias("reparameterised"))
@@ -220,7 +230,7 @@ def _align(sent: DataFrame, known: DataFrame, least_share: float, least_run: int
 
 
 def remove_leaks(docs: DataFrame, benchmark: DataFrame, **settings) -> DataFrame:
-    """The rows of ``docs`` that leak no benchmark item."""
-    bad = stage(find_leaks(docs, benchmark, **settings).select(F.col("doc_id").alias("__d"), F.col("row_hash").alias("__h")).distinct())
-    d = docs.withColumn("__r", F.xxhash64("text"))
-    return d.join(bad, F.expr("__d <=> doc_id and __h = __r"), "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
+    """The rows of ``docs`` that leak no benchmark item; columns may have any name."""
+    bad = stage(find_leaks(docs, benchmark, **settings).select(F.col("doc_id").alias("id"), F.col("row_hash").alias("hash")).distinct())
+    d = docs.select(packed(docs), F.xxhash64("text").alias("text_hash"))
+    return d.join(bad, F.expr("id <=> cast(row.doc_id as bigint) and hash = text_hash"), "left_anti").select(*unpacked(docs))
