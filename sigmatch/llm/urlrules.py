@@ -66,20 +66,27 @@ def mine(labelled: DataFrame, *, support: float = 0.002, confidence: float = 0.8
         return empty
     known = stage(labelled.select("tokens", "verdict", "n"))
     where = [F.bit_xor(F.xxhash64("tokens", "verdict", F.lit(seed))).alias(f"x{seed}") for seed in (1, 2)]
-    often = known.select("tokens", "verdict", F.explode("tokens").alias("token"), "n").groupBy("token").agg(F.sum("n").alias("n"), *where).where(F.col("n") >= least)
-    alike = stage(often.groupBy("n", "x1", "x2").agg(F.min("token").alias("token"), F.collect_list("token").alias("same")))
+    often = known.select("tokens", "verdict", F.explode("tokens").alias("token"), "n").groupBy("token")
+    often = often.agg(F.sum("n").alias("n"), F.min("verdict").alias("low"), F.max("verdict").alias("verdict"), *where).where(F.col("n") >= least)
+    alike = stage(often.groupBy("n", "x1", "x2").agg(F.min("token").alias("token"), F.collect_list("token").alias("same"), F.first("low").alias("low"), F.first("verdict").alias("verdict")))
+    # A token under one verdict alone is as sure as a rule can be: no longer rule with it is kept, so it is not mined on.
+    share = known.groupBy("verdict").agg((F.sum("n") / n).alias("share"))  # a row per verdict
+    sure = alike.where("low = verdict").join(share, "verdict").where("share < 1")
+    sure = sure.select(F.array("token").alias("antecedent"), "verdict", F.lit(1.0).alias("confidence"), (F.col("n") / n).alias("support"), (1 / F.col("share")).alias("lift"))
     # A support count on (token set, verdict) classes: each class is one transaction, repeated as often as it occurs.
-    rows = known.withColumn("class", F.monotonically_increasing_id())
-    rows = stage(rows)
-    kept = rows.select("class", F.explode("tokens").alias("token")).join(alike.select("token"), "token", "left_semi").groupBy("class").agg(F.array_sort(F.collect_list("token")).alias("tokens"))
-    items = rows.select("class", "verdict", "n").join(kept, "class").withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("n").cast("int")))).select(F.concat("tokens", F.array(F.concat(F.lit("="), "verdict"))).alias("items"))
+    rows = stage(known.withColumn("class", F.monotonically_increasing_id()))
+    kept = rows.select("class", F.explode("tokens").alias("token")).join(alike.where("low <> verdict").select("token"), "token", "left_semi").groupBy("class").agg(F.array_sort(F.collect_list("token")).alias("tokens"))
+    items = rows.select("class", "verdict", "n").join(kept, "class", "left").withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("n").cast("int"))))
+    items = items.select(F.concat(F.coalesce("tokens", F.array().cast("array<string>")), F.array(F.concat(F.lit("="), "verdict"))).alias("items"))
     model = FPGrowth(itemsCol="items", minSupport=min(1.0, least / n), minConfidence=confidence).fit(items)
     found = model.associationRules.where("consequent[0] like '=%' and not exists(antecedent, x -> x like '=%')")
     found = stage(found.where("lift > 1").select(F.array_sort("antecedent").alias("antecedent"), F.expr("substr(consequent[0], 2)").alias("verdict"), "confidence", "support", "lift"))
-    a, b = found.alias("a"), found.alias("b")
-    weaker = a.join(b, F.expr("a.verdict = b.verdict and size(b.antecedent) < size(a.antecedent) and array_contains(a.antecedent, b.antecedent[0]) and size(array_except(b.antecedent, a.antecedent)) = 0 and b.confidence >= a.confidence"), "left_semi")
-    telling = found.join(weaker.select("antecedent", "verdict"), ["antecedent", "verdict"], "left_anti").withColumn("rule", F.monotonically_increasing_id())
-    return _each_of_same(stage(telling), alike)
+    # A rule meets the shorter ones that start with one of its tokens.
+    a = found.withColumn("token", F.explode("antecedent")).alias("a")
+    b = found.withColumn("token", F.col("antecedent")[0]).alias("b")
+    weaker = a.join(b, F.expr("a.verdict = b.verdict and a.token = b.token and size(b.antecedent) < size(a.antecedent) and size(array_except(b.antecedent, a.antecedent)) = 0 and b.confidence >= a.confidence"), "left_semi")
+    telling = found.join(weaker.select("antecedent", "verdict").distinct(), ["antecedent", "verdict"], "left_anti").unionByName(sure)
+    return _each_of_same(stage(telling.withColumn("rule", F.monotonically_increasing_id())), alike.select("token", "same"))
 
 
 def _each_of_same(rules: DataFrame, alike: DataFrame) -> DataFrame:
