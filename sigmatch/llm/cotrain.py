@@ -1,22 +1,21 @@
 """Quality classifier by co-training of two views.
 
 One classifier sees statistics of the text's content, the other metadata of the page (length, line layout, language,
-source).  Both start from the labelled rows; over ``rounds`` each hands the rows of an unlabelled pool that it is sure of to
-the other as pseudo-labels.  Their scores are calibrated on labelled rows kept apart and combined into one probability for
-every document.  Labelled rows and pool are samples by hash of ``most_labelled`` and ``most_pool`` rows at most, the
-documented bounds of the fit; scoring covers every row.
+source).  Both start from the labelled rows; over ``rounds`` each scores every row without a label and hands rows that it
+is sure of to the other as pseudo-labels.  Their scores are calibrated on labelled rows kept apart and combined into one
+probability for every document.  ``most_labelled`` and ``per_round`` are the documented bounds of the fit.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Digests, stage
+from .common import Digests, free, stage
 from .textstats import PAGE_VIEW, TEXT_VIEW, logistic, logit, matrix, measure
 
 N_TEXT = len(TEXT_VIEW)
@@ -60,8 +59,13 @@ def _fit(x: np.ndarray, y: np.ndarray, weight: np.ndarray) -> tuple:
     return mean, scale, logistic((x - mean) / scale, y, weight)
 
 
-def co_train(stats: np.ndarray, slot: np.ndarray, y: np.ndarray, pool: np.ndarray, pool_slot: np.ndarray, *, rounds: int = 3, sure: float = 0.95, per_round: int = 2000) -> CoTrained:
-    """Every fourth labelled row is kept for calibration."""
+#: (stats, slot, view that is sure, label) of rows of the pool that one view is sure of.
+Sure = tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]
+
+
+def co_train(stats: np.ndarray, slot: np.ndarray, y: np.ndarray, ask: Callable[[list[tuple]], Sure], *, rounds: int = 3) -> CoTrained:
+    """``ask`` gives the pool's rows that either view is sure of, each row at most once over all rounds.  Every fourth labelled row is kept
+    for calibration."""
     prior = float(y.mean()) if len(y) else 1.0
     if len(np.unique(y)) < 2 or len(y) < 20:
         return CoTrained((), (), None, prior)
@@ -71,28 +75,21 @@ def co_train(stats: np.ndarray, slot: np.ndarray, y: np.ndarray, pool: np.ndarra
         base = held
     else:
         base = ~held
-    labelled, pooled = views(stats, slot), views(pool, pool_slot) if len(pool) else None
-    extra: list[list[tuple[np.ndarray, np.ndarray]]] = [[], []]  # pseudo-labels that each view has received
-    models: list[tuple] = [(), ()]
-    free = np.ones(len(pool), bool)
+    labelled = views(stats, slot)
+    xs, ys, ws = ([[v[base]] for v in labelled], [[y[base]], [y[base]]], [[np.ones(base.sum())], [np.ones(base.sum())]])
     for turn in range(rounds + 1):
-        for v in (0, 1):
-            parts = [labelled[v][base], *(pooled[v][i] for i, _ in extra[v])] if pooled else [labelled[v][base]]
-            ys = np.concatenate([y[base], *(g for _, g in extra[v])])
-            weight = np.concatenate([np.ones(base.sum()), *(np.full(len(g), 0.3) for _, g in extra[v])])
-            models[v] = _fit(np.concatenate(parts), ys, weight)
-        if turn == rounds or not free.any() or not pooled:
+        models = [_fit(np.concatenate(xs[v]), np.concatenate(ys[v]), np.concatenate(ws[v])) for v in (0, 1)]
+        if turn == rounds:
             break
-        for v in (0, 1):
-            p = 1 / (1 + np.exp(-CoTrained._raw(models[v], pooled[v])))
-            good = np.flatnonzero(free & (p >= sure))
-            bad = np.flatnonzero(free & (p <= 1 - sure))
-            # As many of each label as the labelled rows have, the surest first.
-            good = good[np.argsort(-p[good], kind="stable")][: int(per_round * prior)]
-            bad = bad[np.argsort(p[bad], kind="stable")][: int(per_round * (1 - prior))]
-            take = np.concatenate([good, bad])
-            extra[1 - v].append((take, np.concatenate([np.ones(len(good)), np.zeros(len(bad))])))
-            free[take] = False
+        got, got_slot, sure, label = ask(models)
+        if not len(got):
+            break
+        taught = views(got, got_slot)
+        for v in (0, 1):  # what one view is sure of, the other learns
+            new = sure != v
+            xs[v].append(taught[v][new])
+            ys[v].append(label[new])
+            ws[v].append(np.full(int(new.sum()), 0.3))
     raw = np.column_stack([CoTrained._raw(models[v], labelled[v][held]) for v in (0, 1)])
     return CoTrained(models[0], models[1], logistic(raw, y[held], ridge=0.1), prior)
 
@@ -105,65 +102,95 @@ def _slot(docs: DataFrame) -> F.Column:
     return F.pmod(F.xxhash64(_text("lang", docs), _text("source", docs)), F.lit(SLOTS)).cast("int")
 
 
-def fit(docs: DataFrame, labels: DataFrame, *, most_labelled: int = 20000, most_pool: int = 20000, rounds: int = 3, sure: float = 0.95) -> CoTrained:
-    """The model of ``docs`` (doc_id, text, lang, source) and ``labels`` (doc_id, quality).
-
-    Labels may repeat, conflict (then bad) or be null (ignored).  Without two classes of labels the model answers the
-    labelled share of good rows, 1 without labels, so that nothing is dropped unlearned.  Ids are sampled first; only the
-    sampled texts are read in Python.
-    """
-    known = labels.where("quality is not null and doc_id is not null").groupBy("doc_id").agg(F.min("quality").alias("quality"))
-    ids = docs.where("doc_id is not null").select("doc_id").distinct().join(known, "doc_id", "left").withColumn("at", F.xxhash64("doc_id", F.lit(9)))
-    of = lambda df, n: df.orderBy("at", "doc_id").limit(n)
-    picked = stage(of(ids.where("quality is not null"), most_labelled).unionByName(of(ids.where("quality is null"), most_pool)))
-    some = docs.withColumn("__slot", _slot(docs)).join(F.broadcast(picked), "doc_id")  # most_labelled + most_pool rows at most
-    keyed = some.select(F.struct("doc_id", "quality", F.col("__slot").alias("slot")).alias("k"), F.col("text").cast("string").alias("text"))
+def measured(docs: DataFrame) -> DataFrame:
+    """(doc_id, slot, at, view) of every row, staged: ``view`` measures its text, ``at`` is a hash that orders rows at random."""
+    read = docs.select("doc_id", _slot(docs).alias("slot"), F.col("text").cast("string").alias("text"))
+    kind = read.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache = Digests()
         for batch in batches:
-            view = pa.array([measure(t.as_py(), cache)[1] for t in batch.column(1)], pa.list_(pa.float32()))
-            yield pa.RecordBatch.from_arrays([*batch.column(0).flatten(), view], names=["doc_id", "quality", "slot", "view"])
+            view = pa.array([measure(t.as_py(), cache)[1] for t in batch.column(2)], pa.list_(pa.float32()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), view], names=["doc_id", "slot", "view"])
 
-    quality = labels.schema["quality"].dataType.simpleString()
-    got = keyed.mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, quality {quality}, slot int, view array<float>").toArrow()
-    got = got.sort_by([("doc_id", "ascending")])
-    stats = matrix(got["view"]) if got.num_rows else np.zeros((0, N_TEXT + len(PAGE_VIEW)))
-    slot, y = got["slot"].to_numpy(), got["quality"].to_numpy().astype(float)
-    has = ~np.isnan(y)
-    return co_train(stats[has], slot[has], (y[has] > 0).astype(float), stats[~has], slot[~has], rounds=rounds, sure=sure)
+    made = read.mapInArrow(run, f"doc_id {kind}, slot int, view array<float>")
+    return stage(made.withColumn("at", F.xxhash64("doc_id", "view")))
 
 
-def _probabilities(model: CoTrained, texts: pa.Array, slots: pa.Array, cache: Digests) -> np.ndarray:
-    if not len(texts):
-        return np.zeros(0)
-    view = np.array([measure(t.as_py(), cache)[1] for t in texts])
-    return model.probability(view, slots.to_numpy(zero_copy_only=False))
+def fit(docs: DataFrame, labels: DataFrame, *, stats: DataFrame | None = None, most_labelled: int = 20000, per_round: int = 2000, rounds: int = 3, sure: float = 0.95) -> CoTrained:
+    """The model of ``docs`` (doc_id, text, lang, source) and ``labels`` (doc_id, quality).
+
+    The fit takes ``most_labelled`` labelled rows at most, by hash.  In each round both views score every row without a
+    label; of the rows that a view is sure of, ``per_round`` at most are taken by hash (good and bad in the proportion of
+    the labels), so that a fit is bounded while every row may be chosen.  Labels may repeat, conflict (then bad) or be null
+    (ignored).  Without two classes of labels the model answers the labelled share of good rows, 1 without labels, so that
+    nothing is dropped unlearned.
+    """
+    stats = measured(docs) if stats is None else stats
+    known = labels.where("quality is not null and doc_id is not null").groupBy("doc_id").agg(F.min("quality").alias("quality"))
+    picked = stats.join(known, "doc_id").orderBy(F.xxhash64("doc_id", F.lit(9)), "doc_id", "at").limit(most_labelled)
+    got = picked.select("doc_id", "at", "slot", "view", F.col("quality").cast("double").alias("quality")).toArrow().sort_by([("doc_id", "ascending"), ("at", "ascending")])
+    x = matrix(got["view"]) if got.num_rows else np.zeros((0, N_TEXT + len(PAGE_VIEW)))
+    y = (got["quality"].to_numpy() > 0).astype(float)
+    prior = float(y.mean()) if len(y) else 1.0
+    pool = stats.join(known, "doc_id", "left_anti")
+    most = {1: int(per_round * prior), 0: int(per_round * (1 - prior))}
+    taken = np.zeros(0, np.int64)  # per_round rows a view and round at most
+
+    def ask(models: list[tuple]) -> Sure:
+        nonlocal taken
+        seen = taken
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                if not batch.num_rows:
+                    continue
+                some = views(matrix(batch.column(2)), batch.column(0).to_numpy())
+                p = np.stack([1 / (1 + np.exp(-CoTrained._raw(models[v], some[v]))) for v in (0, 1)])
+                sides = np.abs(p - 0.5)
+                by = sides.argmax(axis=0)  # the surer view teaches
+                best = p[by, np.arange(len(by))]
+                use = ((best >= sure) | (best <= 1 - sure)) & ~np.isin(batch.column(1).to_numpy(), seen)
+                out = batch.filter(pa.array(use))
+                yield pa.RecordBatch.from_arrays([*out.columns, pa.array(by[use].astype(np.int32)), pa.array((best[use] > 0.5).astype(np.int32))], names=["slot", "at", "view", "by", "label"])
+
+        rows = pool.select("slot", "at", "view").mapInArrow(run, "slot int, at bigint, view array<float>, by int, label int")
+        nth = F.row_number().over(Window.partitionBy("by", "label").orderBy(F.xxhash64("at"), "at"))
+        limit = F.when(F.col("label") == 1, most[1]).otherwise(most[0])
+        rows = rows.withColumn("nth", nth).where(F.col("nth") <= max(most.values())).where(F.col("nth") <= limit)
+        found = rows.select("slot", "at", "view", "by", "label").toArrow().sort_by([("by", "ascending"), ("at", "ascending")])
+        taken = np.concatenate([taken, found["at"].to_numpy()])
+        made = matrix(found["view"]) if found.num_rows else x[:0]
+        return made, found["slot"].to_numpy(), found["by"].to_numpy(), found["label"].to_numpy().astype(float)
+
+    return co_train(x, got["slot"].to_numpy(), y, ask, rounds=rounds)
 
 
 def score_documents(docs: DataFrame, labels: DataFrame, *, least: float = 0.5, **settings) -> DataFrame:
     """(doc_id, score, kept): the probability of good quality for every row, kept at ``least`` or more.  Null and empty texts
-    are scored like others; lang and source may be null or missing; repeated rows score alike."""
-    model = fit(docs, labels, **settings)
+    are scored like others; lang and source may be null or missing; repeated rows score alike; an empty table gives none."""
+    stats = measured(docs.withColumn("doc_id", F.col("doc_id").cast("bigint")))
+    model = fit(docs, labels, stats=stats, **settings)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cache = Digests()
         for batch in batches:
-            p = _probabilities(model, batch.column(1), batch.column(2), cache)
+            p = model.probability(matrix(batch.column(2)), batch.column(1).to_numpy()) if batch.num_rows else np.zeros(0)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(p), pa.array(p >= least)], names=["doc_id", "score", "kept"])
 
-    return docs.select(F.col("doc_id").cast("bigint"), F.col("text").cast("string"), _slot(docs)).mapInArrow(run, "doc_id bigint, score double, kept boolean")
+    return stats.select("doc_id", "slot", "view").mapInArrow(run, "doc_id bigint, score double, kept boolean")
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, *, least: float = 0.5, **settings) -> DataFrame:
-    """The rows of ``docs`` that the classifier keeps, unchanged; one pass, no shuffle of texts."""
+    """The rows of ``docs`` that the classifier keeps, unchanged; texts are measured once more, not shuffled.  Columns may
+    have any name."""
     model, at = fit(docs, labels, **settings), docs.columns.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache = Digests()
         for batch in batches:
-            p = _probabilities(model, batch.column(at), batch.column(batch.num_columns - 1), cache)
+            view = np.array([measure(t.as_py(), cache)[1] for t in batch.column(at)], np.float32).astype(np.float64)
+            p = model.probability(view, batch.column(batch.num_columns - 1).to_numpy()) if batch.num_rows else np.zeros(0)
             kept = batch.filter(pa.array(p >= least))
             yield pa.RecordBatch.from_arrays(kept.columns[:-1], names=kept.schema.names[:-1])
 
-    return docs.withColumn("__slot", _slot(docs)).mapInArrow(run, docs.schema)
+    return docs.select("*", _slot(docs).alias(free("slot", docs.columns))).mapInArrow(run, docs.schema)
