@@ -3,12 +3,13 @@
 Five small transducers read the word classes of a clause: insults (a lexicon of words and word beginnings, weighted), threats
 (a verb of harm followed by a target), targets, negations (active for three words) and reported speech (active to the end
 of the clause).  Their composition is one table; each insult or threat it accepts comes out tagged with the states of the
-others, so that "you are no idiot" and "he said idiot" count differently from "you idiot".  Matches are summed by tag,
-and a logistic model turns the sums into a probability.
+others, so that "you are no idiot" and "he said idiot" count differently from "you idiot".  A clause counts once for each
+tag, by its heaviest match; clauses are summed by tag, and a logistic model turns the sums into a probability.  No count
+is made of words outside a matched clause.
 
 The insult lexicon and the tag weights are learned from labelled texts (a hash sample of ``most`` of them, the bound of the
-fit): terms by their log-odds, kept if significant against the number of terms tried; tag weights on labelled texts apart
-from those.  Scoring reads every word of every text.
+fit): terms by their log-odds, kept if significant against the number of terms tried, the ``most_terms`` most significant
+(the size of the model); tag weights on labelled texts apart from those.  Scoring reads every word of every text.
 """
 
 from __future__ import annotations
@@ -64,6 +65,7 @@ def _until_end(symbol: int) -> Transducer:
 #: Tags: negated * 8 + reported * 4 + targeted * 2 + menaced
 GRAMMAR = _negation().compose(_until_end(REPORT)).compose(_until_end(TARGET)).compose(_until_end(THREAT))
 N_TAGS = 16
+BACKWARD = _until_end(TARGET)
 
 
 def normal(token: bytes) -> str:
@@ -98,30 +100,57 @@ class Lexicon:
         return made
 
     def features(self, text: str | None) -> list[float]:
-        """Weighted matches by tag, then totals that describe them."""
+        """Weights of matched clauses by tag, then totals of the clauses that match."""
         tokens = utf8(text).replace(b"\n", b" \x01 ").split()
         get, look = self.cache.get, self.look
-        sums, best, n, threats = [0.0] * N_TAGS, 0.0, 0, 0
-        kinds = set()
+        sums, best, n, threats, n_clauses = [0.0] * N_TAGS, 0.0, 0, 0, 1
+        kinds: set[tuple[str, ...]] = set()
         if any((get(t) or look(t))[0] in (INSULT, THREAT) for t in set(tokens)):
-            found = [get(t) or look(t) for t in tokens]
-            state, step, tag = 0, GRAMMAR.step, GRAMMAR.tag
-            for token, (kind, weight, ends) in zip(tokens, found, strict=True):
+            clause: list[tuple[int, float, str]] = []
+            for token in [*tokens, b"\x01"]:
                 if token == b"\x01":
-                    state = step[state][END]
+                    ends = True
+                else:
+                    kind, weight, ends = get(token) or look(token)
+                    clause.append((kind, weight, token))
+                if not ends or not clause:
                     continue
-                if kind == INSULT:
-                    sums[tag[state]] += weight
-                    best = max(best, weight)
-                    kinds.add(token)
-                    n += 1
-                elif kind == TARGET and tag[state] & 1:
-                    threats += 1
-                state = step[state][kind]
-                if ends:
-                    state = step[state][END]
+                n_clauses += 1
+                if any(k == INSULT or k == THREAT for k, _, _ in clause):
+                    tags, menaced = read_clause([k for k, _, _ in clause], [w for _, w, _ in clause])
+                    for tag, weight in tags.items():
+                        sums[tag] += weight
+                    if tags:
+                        n += 1
+                        best = max(best, *tags.values())
+                        kinds.add(tuple(normal(t) for k, _, t in clause if k == INSULT))
+                    threats += menaced
+                clause = []
         plain = sum(v for i, v in enumerate(sums) if not i & 12)
-        return [*(math.log1p(v) for v in sums), best, math.log1p(n), math.log1p(len(kinds)), math.log1p(plain), math.log1p(threats), 100.0 * n / (len(tokens) + 20)]
+        return [*(math.log1p(v) for v in sums), best, math.log1p(n), math.log1p(len(kinds)), math.log1p(plain), math.log1p(threats), 10.0 * n / (n_clauses + 5)]
+
+
+def read_clause(kinds: list[int], weights: list[float]) -> tuple[dict[int, float], bool]:
+    """({tag: greatest weight of an insult so tagged}, is there a threat that is neither negated nor reported?).
+
+    The composed machine reads the clause forward and gives each insult its tag; a second one reads it backward for
+    targets that follow, so that "you idiot" and "idiot, you" match alike."""
+    step, tag, back = GRAMMAR.step, GRAMMAR.tag, BACKWARD.step
+    after, state = [0] * len(kinds), 0
+    for i in range(len(kinds) - 1, -1, -1):
+        after[i] = BACKWARD.tag[state]
+        state = back[state][kinds[i]]
+    tags: dict[int, float] = {}
+    menaced, state = False, 0
+    for kind, weight, later in zip(kinds, weights, after, strict=True):
+        here = tag[state]
+        if kind == INSULT:
+            here |= 2 * later
+            tags[here] = max(tags.get(here, 0.0), weight)
+        elif kind == TARGET and here & 1 and not here & 12:
+            menaced = True
+        state = step[state][kind]
+    return tags, menaced
 
 
 N_FEATURES = N_TAGS + 6
@@ -208,11 +237,11 @@ def fit(docs: DataFrame, labels: DataFrame, *, most: int = 24000, most_terms: in
 
 
 def score(docs: DataFrame, labels: DataFrame, *, doc_id: str = "doc_id", text: str = "text", least: float = 0.5, **settings) -> DataFrame:
-    """(doc_id, held_out, score, predicted, n_insults, negated, reported, targeted, threats) for every row.
+    """(doc_id, held_out, score, predicted, n_clauses, negated, reported, targeted, threats) for every row.
 
     Only the text is scored.  A null or empty text scores like one without matches.  A null id counts as not held out.
-    Repeated rows score alike; an empty table gives none.  The last columns are the matches behind the score: weight sums
-    under negation, in reported speech and with a target, and the number of threats.
+    Repeated rows score alike; an empty table gives none.  The last columns are the matches behind the score: clauses with an
+    insult, weight sums under negation, in reported speech and with a target, and clauses with a threat.
     """
     own = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.col(text).cast("string").alias("text"))
     model = fit(own, labels, **settings)
@@ -226,9 +255,9 @@ def score(docs: DataFrame, labels: DataFrame, *, doc_id: str = "doc_id", text: s
             part = lambda bit: pa.array(tags[:, [i for i in range(N_TAGS) if i & bit]].sum(axis=1))
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0), pa.array(p), pa.array((p >= least).astype(np.int32)), pa.array(np.rint(np.expm1(x[:, N_TAGS + 1])).astype(np.int64)), part(8), part(4), part(2), pa.array(np.rint(np.expm1(x[:, N_TAGS + 4])).astype(np.int64))],
-                names=["doc_id", "score", "predicted", "n_insults", "negated", "reported", "targeted", "threats"],
+                names=["doc_id", "score", "predicted", "n_clauses", "negated", "reported", "targeted", "threats"],
             )
 
-    scored = own.mapInArrow(run, "doc_id bigint, score double, predicted int, n_insults bigint, negated double, reported double, targeted double, threats bigint")
+    scored = own.mapInArrow(run, "doc_id bigint, score double, predicted int, n_clauses bigint, negated double, reported double, targeted double, threats bigint")
     held = F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0, F.lit(False))
-    return scored.select("doc_id", held.alias("held_out"), "score", "predicted", "n_insults", "negated", "reported", "targeted", "threats")
+    return scored.select("doc_id", held.alias("held_out"), "score", "predicted", "n_clauses", "negated", "reported", "targeted", "threats")
