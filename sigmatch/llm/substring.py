@@ -6,9 +6,11 @@ Equal windows have equal minimisers, so all occurrences of a window meet in one
 
 1. Super-k-mers are counted by minimiser.  One whose minimiser occurs once can hold no repeated window and need not
    travel.  The others' minimisers fill a bitmap of fixed size (``common.bitmap``); chance passes only cost time.
-2. The packed strings whose minimiser passes are collapsed: equal ones become a row with a count, before and after the
-   shuffle, so that a passage all documents share arrives as one row.  In the bucket the windows are cut out, sorted and
-   counted; each packed string gets a mask of its repeated windows.
+2. Of the others first only hashes travel: where all super-k-mers of a minimiser are equal and there is more than one, all
+   their windows are repeated.  The rest travel as packed strings.  Equal ones become a row with a count; in the bucket the
+   windows are cut out, sorted and counted, and each packed string gets a mask of its repeated windows.  Windows of
+   minimisers that occur more than ``hot`` times are dealt by their own hash instead, so that no bucket holds more than one
+   task can take.  Windows are compared by 128 bits of hash, not word by word.
 3. The masks go back to the documents, whose words under a repeated window are dropped.
 
 Every window of every text takes part.
@@ -21,126 +23,184 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Digests, bitmap, in_bitmap, mix64, passes, runs_of, stage, utf8
+from .common import bitmap, in_bitmap, mix64, passes, runs_of, stage, utf8, word_hashes
 
 WIDTH, SEED, LONGEST = 35, 8, 60
 
 
-def super_kmers(hashes: np.ndarray, width: int, seed: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(minimiser, first window, windows) of each run of windows that share the value of their minimiser, cut after
-    ``LONGEST`` windows.  Runs go by value, not place: words that repeat themselves would move the place at every step."""
-    empty = np.zeros(0, np.int64)
-    if len(hashes) < width:
-        return np.zeros(0, np.uint64), empty, empty
-    seeds = mix64(runs_of(hashes, seed))
-    span = width - seed + 1
-    least, size = seeds, 1
-    while size < span:  # sliding minimum by doubling
-        step = min(size, span - size)
-        least = np.minimum(least[:-step], least[step:])
-        size += step
-    start = np.flatnonzero(np.concatenate([[True], least[1:] != least[:-1]]))
-    count = np.diff(np.append(start, len(least)))
-    if (count > LONGEST).any():
-        start = np.concatenate([np.arange(a, a + n, LONGEST) for a, n in zip(start, count, strict=True)])
-        count = np.diff(np.append(start, len(least)))
-    return least[start], start, count
-
-
-def _minimisers_of(hashes: np.ndarray, width: int, seed: int) -> np.ndarray:
-    """A minimiser for each place that is one.  A window found twice has its minimiser in two places, be it in one
-    super-k-mer, so that a minimiser that comes once here can hold no repeated window."""
-    if len(hashes) < width:
-        return np.zeros(0, np.uint64)
+def _least(hashes: np.ndarray, width: int, seed: int) -> tuple[np.ndarray, np.ndarray]:
+    """(value, place) of the least seed of each window of ``width`` words."""
     least, span, size = mix64(runs_of(hashes, seed)), width - seed + 1, 1
     place = np.arange(len(least))
-    while size < span:
+    while size < span:  # sliding minimum by doubling
         step = min(size, span - size)
         later = least[step:] < least[:-step]
         place = np.where(later, place[step:], place[:-step])
         least = np.where(later, least[step:], least[:-step])
         size += step
-    return least[np.concatenate([[True], place[1:] != place[:-1]])]
+    return least, place
 
 
-def _word_hashes(words: list[bytes], cache: Digests) -> np.ndarray:
-    return np.frombuffer(b"".join(map(cache.__getitem__, words)), np.uint64)
+def super_kmers(least: np.ndarray, inside: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(minimiser, first window, windows) of each run of windows that share the value of their minimiser, cut after
+    ``LONGEST`` windows; ``inside``: does the window lie in one text?  Runs go by value, not place: words that repeat
+    themselves would move the place at every step."""
+    cut = np.flatnonzero(np.concatenate([[True], (least[1:] != least[:-1]) | (inside[1:] != inside[:-1])])) if len(least) else np.zeros(0, np.int64)
+    count = np.diff(np.append(cut, len(least)))
+    use = inside[cut]
+    cut, count = cut[use], count[use]
+    pieces = -(-count // LONGEST)
+    nth = np.arange(int(pieces.sum())) - np.repeat(np.cumsum(pieces) - pieces, pieces)
+    first = np.repeat(cut, pieces) + nth * LONGEST
+    return least[first], first, np.minimum(np.repeat(count, pieces) - nth * LONGEST, LONGEST)
+
+
+def _places(least: np.ndarray, place: np.ndarray, inside: np.ndarray) -> np.ndarray:
+    """A minimiser for each place that is one.  A window found twice has its minimiser in two places, be it in one
+    super-k-mer, so that a minimiser that comes once here can hold no repeated window."""
+    if not len(least):
+        return least
+    return least[inside & np.concatenate([[True], (place[1:] != place[:-1]) | ~inside[:-1]])]
+
+
+GROUP = 1 << 18  # bytes of text that are cut at once
+
+
+def pieces(line: bytes, width: int) -> Iterator[tuple[int, bytes]]:
+    """(first word, bytes): a text whose words are joined by single spaces, in overlapping pieces of about ``GROUP`` bytes
+    that hold each of its windows in just one."""
+    at = first = 0
+    while True:
+        end = at + GROUP
+        while end < len(line):
+            end = line.find(b" ", end)
+            end = len(line) if end < 0 else end
+            if line.count(b" ", at, end) >= 2 * width:
+                break
+            end += GROUP
+        part = line[at:end]
+        yield first, part
+        if end >= len(line):
+            return
+        back = end
+        for _ in range(width - 1):
+            back = line.rfind(b" ", at, back)
+        first += part.count(b" ") + 1 - (width - 1)
+        at = back + 1
+
+
+def _groups(texts: pa.Array, width: int) -> Iterator[tuple[bytes, np.ndarray, np.ndarray, np.ndarray]]:
+    """(bytes, row, first word, words) of groups of pieces of texts of at least ``width`` words; row, first word and number
+    of words are given by piece."""
+    held, rows, firsts, sizes, size = [], [], [], [], 0
+    for i, t in enumerate(texts):
+        line = b" ".join(utf8(t.as_py()).split())
+        if line.count(b" ") + 1 < width:
+            continue
+        for first, part in pieces(line, width):
+            held.append(part)
+            rows.append(i)
+            firsts.append(first)
+            sizes.append(part.count(b" ") + 1)
+            size += len(part)
+            if size > GROUP:
+                yield b" ".join(held), np.array(rows), np.array(firsts), np.array(sizes)
+                held, rows, firsts, sizes, size = [], [], [], [], 0
+    if held:
+        yield b" ".join(held), np.array(rows), np.array(firsts), np.array(sizes)
+
+
+def _windows(line: bytes, sizes: np.ndarray, width: int, seed: int) -> tuple[np.ndarray, ...]:
+    """(minimiser, its place, lies in one piece, piece) by window, and the first byte of each word."""
+    hashes, start = word_hashes(line)
+    least, place = _least(hashes, width, seed)
+    owner = np.repeat(np.arange(len(sizes)), sizes)
+    return least, place, owner[: len(least)] == owner[width - 1 :], owner, start
 
 
 def _minimisers(width: int, seed: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cache = Digests()
         for batch in batches:
-            out = [_minimisers_of(_word_hashes(ws, cache), width, seed) for t in batch.column(0) if len(ws := utf8(t.as_py()).split()) >= width]
-            if out:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(out).view(np.int64))], names=["minimiser"])
+            for line, _, _, sizes in _groups(batch.column(0), width):
+                least, place, inside, _, _ = _windows(line, sizes, width, seed)
+                yield pa.RecordBatch.from_arrays([pa.array(_places(least, place, inside).view(np.int64))], names=["minimiser"])
 
     return run
 
 
-def _travel(width: int, seed: int, bits: np.ndarray):
-    names = ["doc_id", "text_hash", "first", "minimiser", "packed"]
+def _travel(width: int, seed: int, bits: np.ndarray, strings: bool):
+    """Super-k-mers whose minimiser passes: their places and hashes or, with ``strings``, their words."""
+    names = ["minimiser", "packed"] if strings else ["doc_id", "text_hash", "first", "windows", "minimiser", "pack_hash"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cache = Digests()
         for batch in batches:
-            rows, firsts, minis, packed, held = [], [], [], [], 0
-            for i, t in enumerate(batch.column(2)):
-                ws = utf8(t.as_py()).split()
-                if len(ws) < width:
+            for line, rows, firsts, sizes in _groups(batch.column(2), width):
+                least, _, inside, owner, start = _windows(line, sizes, width, seed)
+                mini, first, count = super_kmers(least, inside)
+                some = in_bitmap(bits, mini)
+                if not some.any():
                     continue
-                mini, first, count = super_kmers(_word_hashes(ws, cache), width, seed)
-                some = np.flatnonzero(in_bitmap(bits, mini))
-                if not len(some):
+                mini, first, count = mini[some], first[some], count[some]
+                stop = np.append(start, len(line) + 1)[first + count + width - 1] - 1
+                packed = [line[a:b] for a, b in zip(start[first].tolist(), stop.tolist(), strict=True)]
+                minis = pa.array(mini.view(np.int64))
+                if strings:
+                    yield pa.RecordBatch.from_arrays([minis, pa.array(packed, pa.binary()).cast(pa.string())], names=names)
                     continue
-                rows.append(np.full(len(some), i))
-                firsts.append(first[some])
-                minis.append(mini[some])
-                for a, n in zip(first[some].tolist(), count[some].tolist(), strict=True):
-                    packed.append(b" ".join(ws[a : a + n + width - 1]))
-                    held += len(packed[-1])
-                if held > 16 << 20:
-                    yield _rows(batch, rows, firsts, minis, packed, names)
-                    rows, firsts, minis, packed, held = [], [], [], [], 0
-            if rows:
-                yield _rows(batch, rows, firsts, minis, packed, names)
+                piece = owner[first]
+                at = pa.array(rows[piece])
+                word = first - (np.cumsum(sizes) - sizes)[piece] + firsts[piece]
+                hashes = np.array([xxhash.xxh64_intdigest(x, 42) for x in packed], np.uint64).view(np.int64)
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(at), batch.column(1).take(at), pa.array(word), pa.array(count), minis, pa.array(hashes)], names=names)
 
     return run
 
 
-def _rows(batch: pa.RecordBatch, rows: list, firsts: list, minis: list, packed: list[bytes], names: list[str]) -> pa.RecordBatch:
-    at = pa.array(np.concatenate(rows))
-    return pa.RecordBatch.from_arrays(
-        [batch.column(0).take(at), batch.column(1).take(at), pa.array(np.concatenate(firsts)), pa.array(np.concatenate(minis).view(np.int64)), pa.array(packed, pa.binary()).cast(pa.string())],
-        names=names,
-    )
-
-
-def repeated_windows(docs: DataFrame, *, width: int = WIDTH, seed: int = SEED) -> DataFrame:
+def repeated_windows(docs: DataFrame, *, width: int = WIDTH, seed: int = SEED, hot: int = 4096) -> DataFrame:
     """(doc_id, text_hash, first, mask): bit ``i`` of ``mask`` says that the window at word ``first + i`` of that text
     starts somewhere else too.  ``docs`` has doc_id, text and text_hash; equal (doc_id, text_hash) mean equal rows."""
     spark = docs.sparkSession
+    own = docs.select("doc_id", "text_hash", "text")
     minis = docs.select("text").mapInArrow(_minimisers(width, seed), "minimiser bigint")
     often = stage(minis.groupBy("minimiser").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("minimiser"))
     bits = spark.sparkContext.broadcast(bitmap(spark, often, "minimiser"))
-    sent = stage(
-        docs.select("doc_id", "text_hash", "text")
-        .mapInArrow(lambda it: _travel(width, seed, bits.value)(it), "doc_id bigint, text_hash bigint, first bigint, minimiser bigint, packed string")
-        .withColumn("pack_hash", F.xxhash64("packed")),
-        "zstd",
-    )
-    # (minimiser, pack_hash) are 128 bits that stand for a packed string.
-    collapsed = sent.groupBy("minimiser", "packed").agg(F.count(F.lit(1)).alias("copies"))
-    bucket = collapsed.repartition("minimiser").select("minimiser", F.xxhash64("packed").alias("pack_hash"), "copies", F.split("packed", " ").alias("words"))
+    sent = stage(own.mapInArrow(lambda it: _travel(width, seed, bits.value, False)(it), "doc_id bigint, text_hash bigint, first bigint, windows bigint, minimiser bigint, pack_hash bigint"), "zstd")
+    # (minimiser, pack_hash) are 128 bits that stand for a packed string, (h1, h2) 128 bits that stand for a window.
+    by = sent.groupBy("minimiser", "pack_hash").agg(F.count(F.lit(1)).alias("copies"), F.max("windows").alias("windows")).groupBy("minimiser")
+    by = by.agg(F.count(F.lit(1)).alias("packs"), F.sum("copies").alias("copies"), F.max("pack_hash").alias("pack_hash"), F.max("windows").alias("windows"))
+    by = stage(by.withColumn("equal", F.expr("packs = 1 and copies > 1")), "zstd")
+    whole = by.where("equal").select("minimiser", "pack_hash", F.expr("shiftleft(1L, cast(windows as int)) - 1").alias("mask"))
+    other = by.where("not equal")
+    asked = spark.sparkContext.broadcast(bitmap(spark, other, "minimiser"))
+    strings = own.mapInArrow(lambda it: _travel(width, seed, asked.value, True)(it), "minimiser bigint, packed string")
+    heavy = other.where(F.col("copies") > hot).select("minimiser")
+    if heavy.head(1):
+        strings = stage(strings, "zstd")
+        is_heavy = passes(spark.sparkContext.broadcast(bitmap(spark, heavy, "minimiser")))("minimiser")
+        told = strings.withColumn("heavy", is_heavy)
+        found = _counted(_collapsed(told.where("not heavy").repartition("minimiser")), width, "minimiser").unionByName(_counted(_collapsed(told.where("heavy")), width))
+    else:
+        found = _counted(_collapsed(strings.repartition("minimiser")), width, "minimiser")
+    masks = found.groupBy("minimiser", "pack_hash").agg(F.bit_or(F.expr("shiftleft(1L, i)")).alias("mask")).unionByName(whole)
+    masks = masks.groupBy("minimiser", "pack_hash").agg(F.bit_or("mask").alias("mask"))
+    return sent.select("doc_id", "text_hash", "first", "minimiser", "pack_hash").join(masks, ["minimiser", "pack_hash"]).select("doc_id", "text_hash", "first", "mask")
+
+
+def _collapsed(strings: DataFrame) -> DataFrame:
+    return strings.groupBy("minimiser", "packed").agg(F.count(F.lit(1)).alias("copies"))
+
+
+def _counted(bucket: DataFrame, width: int, *key: str) -> DataFrame:
+    """(minimiser, pack_hash, i) of the windows that occur more than once; ``key``: what rows are dealt by already."""
     window = f"array_join(slice(words, i + 1, {width}), ' ')"
-    cut = bucket.select("minimiser", "pack_hash", "copies", F.expr(f"posexplode(transform(sequence(0, size(words) - {width}), i -> {window})) as (i, window)"))
+    cut = bucket.select("minimiser", F.xxhash64("packed").alias("pack_hash"), "copies", F.split("packed", " ").alias("words"))
+    cut = cut.select("minimiser", "pack_hash", "copies", F.expr(f"posexplode(transform(sequence(0, size(words) - {width}), i -> {window})) as (i, window)"))
     cut = cut.select("minimiser", "pack_hash", "copies", "i", F.xxhash64("window").alias("h1"), F.xxhash64(F.lit(7), "window").alias("h2"))
-    counted = cut.withColumn("n", F.sum("copies").over(Window.partitionBy("minimiser", "h1", "h2")))
-    masks = counted.where("n > 1").groupBy("minimiser", "pack_hash").agg(F.bit_or(F.expr("shiftleft(1L, i)")).alias("mask"))
-    return sent.select("doc_id", "text_hash", "first", "minimiser", "pack_hash").join(masks, ["minimiser", "pack_hash"]).select("doc_id", "text_hash", "first", "mask")
+    return cut.withColumn("n", F.sum("copies").over(Window.partitionBy(*key, "h1", "h2"))).where("n > 1")
 
 
 def covered(n_words: int, first: np.ndarray, mask: np.ndarray, width: int) -> np.ndarray:
@@ -155,7 +215,7 @@ def covered(n_words: int, first: np.ndarray, mask: np.ndarray, width: int) -> np
     return np.cumsum(edge[:-1]) > 0
 
 
-def remove_repeats(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", width: int = WIDTH, seed: int = SEED) -> DataFrame:
+def remove_repeats(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", width: int = WIDTH, seed: int = SEED, hot: int = 4096) -> DataFrame:
     """(doc_id, n_words, n_removed, kept_text): every row without the words that lie under a window of ``width`` words
     whose sequence also starts anywhere else, in the same row or another.
 
@@ -164,7 +224,7 @@ def remove_repeats(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text
     they have ``width`` words; an empty table gives none.  Other columns are ignored.
     """
     own = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.col(text).cast("string").alias("text")).withColumn("text_hash", F.xxhash64("text"))
-    found = repeated_windows(own, width=width, seed=seed)
+    found = repeated_windows(own, width=width, seed=seed, hot=hot)
     marks = stage(found.groupBy("doc_id", "text_hash").agg(F.collect_set(F.struct("first", "mask")).alias("marks")), "zstd")
     # Only texts that may have marks are shuffled to them.
     marked = passes(docs.sparkSession.sparkContext.broadcast(bitmap(docs.sparkSession, marks, "text_hash")))("text_hash")
