@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from .functions import distance
 from .functions.signature import diff_bits, digit_signature, mixed_signature, signature, signature_flags
 from .operators import candidates, linkage, measures
-from .operators.match import ITEMS, LENGTH_ITEMS, FieldSpec, dedup, match, soundex_match
+from .operators.match import EXACT, ITEMS, LENGTH_ITEMS, FieldSpec, dedup, match, soundex_match
 from .sources.populations import KIND, SAMPLE, list_sql, person_sql, persons, population
 from .sources.tables import table
 from .streaming import lookups
@@ -65,15 +65,59 @@ def _test(method: str, name: str, k: int) -> str:
     return f"damerau_levenshtein(a.s, b.s) <= {k}"
 
 
+def _osa_sql(a: str, b: str, width: int, k: int) -> str:
+    """Pairs within ``k`` edits of two lists of strings of ``width`` characters, by the recurrence, a row of the table at a
+    time.  The unrestricted distance, never greater, picks the pairs to run it on."""
+    keep = ", ".join(f"e{j} as p{j}" for j in range(width + 1)) + ", " + ", ".join(f"p{j} as q{j}" for j in range(width + 1))
+    cells = ["i + 1 as e0"]
+    for j in range(1, width + 1):
+        step = f"least(p{j} + 1, e{j - 1} + 1, p{j - 1} + cast(substr(x, i + 1, 1) <> substr(y, {j}, 1) as int))"
+        if j > 1:
+            swap = f"i > 0 and substr(x, i + 1, 1) = substr(y, {j - 1}, 1) and substr(x, i, 1) = substr(y, {j}, 1)"
+            step = f"case when {swap} then least({step}, q{j - 2} + 1) else {step} end"
+        cells.append(f"{step} as e{j}")
+    start = ", ".join(f"{j} as p{j}" for j in range(width + 1)) + ", " + ", ".join(f"0 as q{j}" for j in range(width + 1))
+    return (
+        f"with recursive near as materialized (select a.id as id1, b.id as id2, a.s as x, b.s as y from ({a}) a, ({b}) b where damerau_levenshtein(a.s, b.s) <= {k}), "
+        f"t as (select id1, id2, x, y, 0 as i, {start} from near union all select id1, id2, x, y, i + 1, {keep} from (select *, {', '.join(cells)} from t where i < {width}) u) "
+        f"select id1, id2 from t where i = {width} and p{width} <= {k}"
+    )
+
+
+def _soundex_sql(s: str) -> str:
+    """First letter, then the codes of the others: H and W do not part equal codes, vowels do; three digits."""
+    code = f"translate(upper({s}), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', '01230127022455012623017202')"
+    out = f"(substr({code}, 1, 1) || replace(substr({code}, 2), '7', ''))"
+    for d in range(7):
+        out = f"regexp_replace({out}, '{d}+', '{d}', 'g')"
+    return f"(substr(upper({s}), 1, 1) || substr(rpad(replace(substr({out}, 2), '0', ''), 3, '0'), 1, 3))"
+
+
 def _pair_sql(method: str, name: str, k: int, clean: bool = False) -> str:
+    if k == 2 and method in EXACT and KIND[name] == "digits":
+        return _osa_sql(list_sql(name, duck=True), list_sql(name, error=not clean, duck=True), 9, k)
     a, b = (_signed_sql(list_sql(name, error=e, duck=True), KIND[name]) for e in (False, not clean))
     return f"select a.id as id1, b.id as id2 from ({a}) a, ({b}) b where {_test(method, name, k)}"
 
 
 def _confusion_sql(methods: tuple[str, ...], name: str, k: int, clean: bool = False) -> str:
     a, b = (_signed_sql(list_sql(name, error=e, duck=True), KIND[name]) for e in (False, not clean))
+    exact = f", near as materialized ({_pair_sql('osa', name, k, clean)})" if k == 2 else ""
     one = "select '{m}' as method, cast({k} as int) as k, tp, n - tp as fn, fp, n * n - n - fp as tn from (select count(*) filter (a.id = b.id and ({t})) as tp, count(*) filter (a.id <> b.id and ({t})) as fp from l a, r b), (select count(*) as n from l)"
-    return f"with l as materialized ({a}), r as materialized ({b}) " + " union all ".join(one.format(m=m, k=k, t=_test(m, name, k)) for m in methods)
+    test = lambda m: "(a.id, b.id) in (select (id1, id2) from near)" if k == 2 and m in EXACT else _test(m, name, k)
+    return f"with l as materialized ({a}), r as materialized ({b}){exact} " + " union all ".join(one.format(m=m, k=k, t=test(m)) for m in methods)
+
+
+def _soundex_table_sql(clean: bool) -> str:
+    parts, names = [], []
+    for name in ("firstname", "lastname"):
+        for side, e in (("l", False), ("r", not clean)):
+            names.append(f"{side}_{name} as materialized (select id, s, {_soundex_sql('s')} as x from ({list_sql(name, error=e, duck=True)}) q)")
+        for m, test in (("osa", "damerau_levenshtein(a.s, b.s) <= 1"), ("soundex", "a.x = b.x")):
+            counted = f"select count(*) filter (a.id = b.id) as tp, count(*) filter (a.id <> b.id) as fp from l_{name} a, r_{name} b where {test}"
+            parts.append(f"select '{name}_{m}' as method, 1 as k, tp, n - tp as fn, fp, n * n - n - fp as tn from ({counted}), (select count(*) as n from l_{name})")
+    rates = "round(tp / (tp + fn), 6) as sensitivity, round(tp / nullif(tp + fp, 0), 6) as precision"
+    return f"with {', '.join(names)} select *, {rates} from ({' union all '.join(parts)})"
 
 
 def _signatures() -> None:
@@ -91,7 +135,9 @@ def _signatures() -> None:
 
     g = _sig_sql("s", "digits")[0]
     _add("signature_diff_histogram", histogram, f"select cast(bit_count(xor(a.g, b.g)) as bigint) as diff, count(*) as pairs from (select {g} as g from ({list_sql('ssn', duck=True)}) q) a, (select {g} as g from ({list_sql('ssn', error=True, duck=True)}) q) b group by 1")
-    _add("signature_flags", lambda s, d: _flags(population(s, d, "lastname", n=None)))
+    many = " or ".join(f"length(s) - length(replace(s, '{c}', '')) > 2" for c in "ABCDEFGHIJKLMNOPQRSTUVWXYZ")
+    twins = " or ".join(f"contains(s, '{c}{c}')" for c in "ABCDEFGHIJKLMNOPQRSTUVWXYZ")
+    _add("signature_flags", lambda s, d: _flags(population(s, d, "lastname", n=None)), f"select id, s, ({many}) as over_cap, ({twins}) as equal_neighbours from ({list_sql('lastname', n=None, duck=True)}) q")
 
 
 def _flags(df: DataFrame) -> DataFrame:
@@ -104,7 +150,13 @@ def _pairs() -> None:
             _add(f"{name}_k1_{m}", lambda s, d, name=name, m=m: match(*_lists(s, d, name), _spec(name), m), _pair_sql(m, name, 1))
     for m in ("osa", "banded", "sig_banded", "sig"):
         _add(f"ssn_k2_{m}", lambda s, d, m=m: match(*_lists(s, d, "ssn"), _spec("ssn", 2), m), _pair_sql(m, "ssn", 2))
-    _add("lastname_soundex", lambda s, d: soundex_match(*_lists(s, d, "lastname")))
+    a, b = list_sql("lastname", duck=True), list_sql("lastname", error=True, duck=True)
+    _add("lastname_soundex", lambda s, d: soundex_match(*_lists(s, d, "lastname")), f"select a.id as id1, b.id as id2 from ({a}) a join ({b}) b on {_soundex_sql('a.s')} = {_soundex_sql('b.s')}")
+    _add("ssn_exact_clean", lambda s, d: match(*_lists(s, d, "ssn", True), _spec("ssn"), "exact"), f"select a.id as id1, b.id as id2 from ({list_sql('ssn', duck=True)}) a join ({list_sql('ssn', duck=True)}) b on a.s = b.s")
+    # The similarity as the paper counts it, next to the usual one, on its own examples and near neighbours of them.
+    values = "('SMITH', 'SMIHT', 0.967, 0.977), ('SMITH', 'SMITH', 1.0, 1.0), ('SMITH', 'JONES', 0.0, 0.0)"
+    _add("jaro_pairs_examples", lambda s, d: s.sql(f"select * from (values {values}) t(a, b, j, w)").select("a", "b", F.round(distance.jaro()("a", "b"), 3).alias("jaro"), F.round(distance.jaro_winkler()("a", "b"), 3).alias("winkler")),
+         f"select a, b, cast(j as double) as jaro, cast(w as double) as winkler from (values {values}) t(a, b, j, w)")
     _add("ssn_exact", lambda s, d: match(*_lists(s, d, "ssn"), _spec("ssn"), "exact"), f"select a.id as id1, b.id as id2 from ({list_sql('ssn', duck=True)}) a join ({list_sql('ssn', error=True, duck=True)}) b on a.s = b.s")
     for key, made in (("deletion_key_join", candidates.deletion_key_pairs), ("band_join", candidates.band_pairs), ("length_bucket_join", lambda a, b, k: candidates.length_bucket_pairs(a, b, k, "digits"))):
         _add(key, lambda s, d, made=made: made(*_lists(s, d, "ssn"), 1).where(distance.osa_within_one(F.col("s1"), F.col("s2"))).select("id1", "id2"), _pair_sql("osa", "ssn", 1))
@@ -132,7 +184,7 @@ def _confusions() -> None:
                     out = part if out is None else out.unionByName(part)
             return measures.rates(out)
 
-        _add(f"soundex_vs_osa_{key}", soundex)
+        _add(f"soundex_vs_osa_{key}", soundex, _soundex_table_sql(clean))
     near, sig, both = (_test(m, "lastname", 1) for m in ("len", "sig", "len_sig"))
     a, b = (_signed_sql(list_sql("lastname", error=e, duck=True), "letters") for e in (False, True))
     _add("cascade_counts", lambda s, d: measures.cascade_counts(*_lists(s, d, "lastname"), _spec("lastname")),

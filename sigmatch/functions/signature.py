@@ -26,23 +26,33 @@ def _count(s: Column, c: str) -> Column:
     return F.length(s) - F.length(F.replace(s, F.lit(c), F.lit("")))
 
 
+def _occurrences(s: Column, low: str, high: str, apart: int, cap: int, shift: int) -> Column:
+    """One pass over the characters: the character ``low`` + i has bit ``apart * i``, and bits ``shift`` further for each
+    occurrence more, up to ``cap`` of them."""
+    base = ord(low)
+    rest = sum(1 << (shift * j) for j in range(cap - 1))  # all but the last bit of a character
+
+    def step(seen: Column, c: Column) -> Column:
+        mark = F.when(c.between(low, high), F.call_function("shiftleft", F.lit(1).cast("bigint"), F.ascii(c) * apart - base * apart)).otherwise(F.lit(0).cast("bigint"))
+        again = F.shiftleft(seen.bitwiseAND(mark * F.lit(rest).cast("bigint")), shift)
+        return seen.bitwiseOR(mark) if cap == 1 else seen.bitwiseOR(mark).bitwiseOR(again)
+
+    return F.aggregate(F.split(s, ""), F.lit(0).cast("bigint"), step)
+
+
 def digit_signature(s: Column, cap: int = 3) -> Column:
     """``cap`` bits for each digit, bit ``cap * d + j`` set if d occurs more than j times; INT up to cap 3, else BIGINT (cap 6
     at most).  Other characters are ignored."""
     if not 1 <= cap <= 6:
         raise ValueError("cap must be 1 to 6")
-    kind, one = ("int", "1") if cap <= 3 else ("bigint", "1L")
-    out = F.lit(0).cast(kind)
-    for d, c in enumerate(DIGITS):
-        ones = F.call_function("shiftleft", F.expr(one), F.least(F.lit(cap), _count(s, c))) - F.lit(1).cast(kind)
-        out = out.bitwiseOR(F.shiftleft(ones, cap * d))
-    return out
+    out = _occurrences(s, "0", "9", cap, cap, 1)
+    return out.cast("int") if cap <= 3 else out
 
 
-def letter_word(s: Column, word: int, shift: int = 0) -> Column:
+def letter_word(s: Column, word: int) -> Column:
     folded, out = fold(s), F.lit(0).cast("bigint")
     for c, letter in enumerate(UPPER):
-        out = out.bitwiseOR(F.when(_count(folded, letter) > word, F.lit(1 << (c + shift)).cast("bigint")).otherwise(F.lit(0).cast("bigint")))
+        out = out.bitwiseOR(F.when(_count(folded, letter) > word, F.lit(1 << c).cast("bigint")).otherwise(F.lit(0).cast("bigint")))
     return out
 
 
@@ -52,8 +62,7 @@ def letter_signature(s: Column, cap: int = 2) -> Column:
     if cap < 1:
         raise ValueError("cap must be positive")
     if cap <= 2:
-        out = letter_word(s, 0)
-        return out if cap == 1 else out.bitwiseOR(letter_word(s, 1, 26))
+        return _occurrences(fold(s), "A", "Z", 1, cap, 26)
     return F.array(*[letter_word(s, j).cast("int") for j in range(cap)])
 
 

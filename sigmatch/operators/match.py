@@ -79,37 +79,61 @@ class TooManyPairs(ValueError):
     pass
 
 
-def _pairs(left: DataFrame, right: DataFrame, field: FieldSpec, filters: tuple[str, ...], scope: str, block_on: list[str], max_pairs: int | None) -> DataFrame:
-    need_sig = "sig" in filters
-    prepare = lambda df, n: (signed(df, field.kind, field.cap) if need_sig else df.withColumn("len", F.length("s"))).select(*[F.col(c).alias(c + n) for c in ("id", "s", "len", *(("sig",) if need_sig else ()), *block_on)])
-    if max_pairs is not None and not block_on:
-        n, m = left.count(), right.count()
-        if n * m > max_pairs:
-            raise TooManyPairs(f"{n} x {m} pairs exceed max_pairs = {max_pairs}; use plan='keys' or block_on")
-    # A nested loop runs in as many tasks as the streamed side has partitions.
-    a, b = prepare(left.repartition(3 * left.sparkSession.sparkContext.defaultParallelism, "id"), "1"), prepare(right, "2")
+def counts(left: DataFrame, right: DataFrame) -> tuple[int, int]:
+    """Rows of both, in one job."""
+    n = lambda df, side: df.agg(F.count(F.lit(1)).alias("n")).withColumn("side", F.lit(side))
+    got = {r["side"]: r["n"] for r in n(left, 1).unionByName(n(right, 2)).collect()}
+    return got[1], got[2]
+
+
+def _pairs(left: DataFrame, right: DataFrame, field: FieldSpec, filters: tuple[str, ...], scope: str, block_on: list[str], max_pairs: int | None, sizes: tuple[int, int] | None, keep_all: bool = False) -> tuple[DataFrame, Column]:
+    """(pairs of the scope, condition of the filters on them).
+
+    Without blocks the smaller list, at most the root of ``max_pairs`` rows, is broadcast; the larger is spread over
+    all cores and streams past it."""
+
+    def prepare(df: DataFrame, n: str) -> DataFrame:
+        df = signed(df, field.kind, field.cap) if "sig" in filters else df.withColumn("len", F.length("s"))
+        names = ("id", "s", "len", *(("sig",) if "sig" in filters else ()), *block_on)
+        return df.select(*[F.col(c).alias(c + n) for c in names])
+
+    a, b = prepare(left, "1"), prepare(right, "2")
     on = F.lit(True)
     for c in block_on:
         on = on & (F.col(c + "1") == F.col(c + "2"))
     if scope == "upper":
         on = on & (F.col("id1") < F.col("id2"))
+    passed = F.lit(True)
     for f in filters:
-        on = on & (F.abs(F.col("len1") - F.col("len2")) <= field.k if f == "len" else signature_filter(F.col("sig1"), F.col("sig2"), field))
-    return a.join(b, on)
+        passed = passed & (F.abs(F.col("len1") - F.col("len2")) <= field.k if f == "len" else signature_filter(F.col("sig1"), F.col("sig2"), field))
+    if max_pairs is not None and not block_on:
+        n, m = sizes or counts(left, right)
+        if n * m > max_pairs:
+            raise TooManyPairs(f"{n} x {m} pairs exceed max_pairs = {max_pairs}; use plan='keys' or block_on")
+        parts = 3 * left.sparkSession.sparkContext.defaultParallelism
+        if n < m:
+            a, b = F.broadcast(a), b.repartition(parts, "id2")
+        else:
+            a, b = a.repartition(parts, "id1"), F.broadcast(b)
+    return a.join(b, on if keep_all else on & passed), passed
 
 
-def match(left: DataFrame, right: DataFrame, field: FieldSpec = FieldSpec(), method: str = "sig_banded", *, scope: str = "full", emit: str = "matches", plan: str = "nested", block_on: list[str] | None = None, max_pairs: int | None = 4_000_000_000) -> DataFrame:
+def match(left: DataFrame, right: DataFrame, field: FieldSpec = FieldSpec(), method: str = "sig_banded", *, scope: str = "full", emit: str = "matches", plan: str = "nested", block_on: list[str] | None = None, max_pairs: int | None = 4_000_000_000, sizes: tuple[int, int] | None = None) -> DataFrame:
     """(id1, id2) of the pairs of ``left`` and ``right`` (id, s) that ``method`` accepts; ``emit='labels'`` gives every pair
-    with ``is_match``.  Null strings match nothing; an empty string matches nothing by the banded check."""
+    with ``is_match``.  Null strings match nothing; an empty string matches nothing by the banded check.  ``sizes``: rows of
+    both lists, if they are known."""
     filters, verify = METHODS[method]
     if method == "soundex":
         return soundex_match(left, right, scope)
     if method == "exact":
         return _key_match(left, right, F.col("s"), scope)
     if emit == "labels":
-        pairs = _pairs(left, right, field, (), scope, block_on or [], max_pairs).select("id1", "id2")
-        hits = match(left, right, field, method, scope=scope, plan=plan, block_on=block_on, max_pairs=max_pairs).withColumn("is_match", F.lit(True))
-        return pairs.join(hits, ["id1", "id2"], "left").withColumn("is_match", F.coalesce("is_match", F.lit(False)))
+        # Both halves of one loop: pairs that fail the filters are told apart there and never reach the verifier.
+        pairs, passed = _pairs(left, right, field, filters, scope, block_on or [], max_pairs, sizes, keep_all=True)
+        passed = F.coalesce(passed & F.col("s1").isNotNull() & F.col("s2").isNotNull(), F.lit(False))
+        good = verify(field)(F.col("s1"), F.col("s2")) if verify is not None else F.lit(True)
+        yes = pairs.where(passed).select("id1", "id2", F.coalesce(good, F.lit(False)).alias("is_match"))
+        return yes.unionByName(pairs.where(~passed).select("id1", "id2", F.lit(False).alias("is_match")))
     if plan == "keys":
         if verify not in (_OSA, _BANDED, _NATIVE):
             raise ValueError("deletion keys need an exact edit-distance method")
@@ -117,7 +141,7 @@ def match(left: DataFrame, right: DataFrame, field: FieldSpec = FieldSpec(), met
         # Native screens before Python: the length test, then plain edit distance, at most twice the one with swaps.
         pairs = pairs.where(F.abs(F.length("s1") - F.length("s2")) <= field.k).where(F.levenshtein("s1", "s2", 2 * field.k) >= 0)
     else:
-        pairs = _pairs(left, right, field, filters, scope, block_on or [], max_pairs)
+        pairs, _ = _pairs(left, right, field, filters, scope, block_on or [], max_pairs, sizes)
     if verify is not None:
         pairs = pairs.where(verify(field)(F.col("s1"), F.col("s2")))
     return pairs.select("id1", "id2")

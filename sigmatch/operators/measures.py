@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.signature import signature
-from .match import FieldSpec, match, signature_filter
+from .match import FieldSpec, counts, match, signature_filter
 
 
 def confusion(pred: DataFrame, n: int | DataFrame, method: str, k: int) -> DataFrame:
@@ -27,10 +27,10 @@ def rates(table: DataFrame) -> DataFrame:
 
 def confusion_table(left: DataFrame, right: DataFrame, field: FieldSpec, methods: Sequence[str]) -> DataFrame:
     left, right = left.persist(), right.persist()
-    n = left.agg(F.count(F.lit(1)).alias("n"))
+    sizes = counts(left, right)
     out = None
     for m in methods:
-        part = confusion(match(left, right, field, m), n, m, field.k)
+        part = confusion(match(left, right, field, m, sizes=sizes), sizes[0], m, field.k)
         out = part if out is None else out.unionByName(part)
     return out
 
