@@ -7,10 +7,11 @@ Equal windows have equal minimisers, so all occurrences of a window meet in one
 1. Super-k-mers are counted by minimiser.  One whose minimiser occurs once can hold no repeated window and need not
    travel.  The others' minimisers fill a bitmap of fixed size (``common.bitmap``); chance passes only cost time.
 2. Of the others first only hashes travel: where all super-k-mers of a minimiser are equal and there is more than one, all
-   their windows are repeated.  The rest travel as packed strings.  Equal ones become a row with a count; in the bucket the
-   windows are cut out, sorted and counted, and each packed string gets a mask of its repeated windows.  Windows of
-   minimisers that occur more than ``hot`` times are dealt by their own hash instead, so that no bucket holds more than one
-   task can take.  Windows are compared by 128 bits of hash, not word by word.
+   their windows are repeated.  Of the rest one super-k-mer of each set of equal ones, the one with the least ``_rank``,
+   travels as a packed string, and the hashes bring the number of its copies.  In the bucket the windows are cut out, sorted
+   and counted, and each packed string gets a mask of its repeated windows.  Windows of minimisers with more than ``hot``
+   different strings are counted by their own hash before they meet, so that no bucket holds more than one task can
+   take.  Windows are compared by 128 bits of hash, not word by word.
 3. The masks go back to the documents, whose words under a repeated window are dropped.
 
 Every window of every text takes part.
@@ -132,9 +133,21 @@ def _minimisers(width: int, seed: int):
     return run
 
 
-def _travel(width: int, seed: int, bits: np.ndarray, strings: bool):
-    """Super-k-mers whose minimiser passes: their places and hashes or, with ``strings``, their words."""
-    names = ["minimiser", "packed"] if strings else ["doc_id", "text_hash", "first", "windows", "minimiser", "pack_hash"]
+#: Which of equal super-k-mers speaks for them, in SQL and in ``_chosen``.  Ties only send a string twice.
+_RANK = "cast((shiftrightunsigned(text_hash, 33) ^ shiftleft(coalesce(doc_id, 0L), 5) ^ shiftleft(first, 14)) & 2147483647 as int)"
+_CHOSEN = "pack_hash ^ shiftleft(cast(least_rank as bigint), 33)"
+
+
+def _chosen(doc_id: pa.Array, text_hash: pa.Array, first: np.ndarray, pack_hash: np.ndarray) -> np.ndarray:
+    """``_CHOSEN`` of super-k-mers whose own ``_RANK`` is the least."""
+    doc, text = (x.fill_null(0).to_numpy(zero_copy_only=False).view(np.uint64) for x in (doc_id, text_hash))
+    rank = (text >> np.uint64(33)) ^ (doc << np.uint64(5)) ^ (first.astype(np.uint64) << np.uint64(14))
+    return pack_hash.view(np.uint64) ^ (rank << np.uint64(33))
+
+
+def _travel(width: int, seed: int, bits: np.ndarray, chosen: np.ndarray | None = None):
+    """Super-k-mers whose minimiser passes: their places and hashes or, with ``chosen``, the words of those that it passes."""
+    names = ["minimiser", "pack_hash", "packed"] if chosen is not None else ["doc_id", "text_hash", "first", "windows", "minimiser", "pack_hash"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -148,13 +161,15 @@ def _travel(width: int, seed: int, bits: np.ndarray, strings: bool):
                 stop = np.append(start, len(line) + 1)[first + count + width - 1] - 1
                 packed = [line[a:b] for a, b in zip(start[first].tolist(), stop.tolist(), strict=True)]
                 minis = pa.array(mini.view(np.int64))
-                if strings:
-                    yield pa.RecordBatch.from_arrays([minis, pa.array(packed, pa.binary()).cast(pa.string())], names=names)
-                    continue
                 piece = owner[first]
                 at = pa.array(rows[piece])
                 word = first - (np.cumsum(sizes) - sizes)[piece] + firsts[piece]
                 hashes = np.array([xxhash.xxh64_intdigest(x, 42) for x in packed], np.uint64).view(np.int64)
+                if chosen is not None:
+                    use = np.flatnonzero(in_bitmap(chosen, _chosen(batch.column(0).take(at), batch.column(1).take(at), word, hashes)))
+                    words = pa.array([packed[i] for i in use.tolist()], pa.binary()).cast(pa.string())
+                    yield pa.RecordBatch.from_arrays([minis.take(pa.array(use)), pa.array(hashes[use]), words], names=names)
+                    continue
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(at), batch.column(1).take(at), pa.array(word), pa.array(count), minis, pa.array(hashes)], names=names)
 
     return run
@@ -168,39 +183,52 @@ def repeated_windows(docs: DataFrame, *, width: int = WIDTH, seed: int = SEED, h
     minis = docs.select("text").mapInArrow(_minimisers(width, seed), "minimiser bigint")
     often = stage(minis.groupBy("minimiser").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("minimiser"))
     bits = spark.sparkContext.broadcast(bitmap(spark, often, "minimiser"))
-    sent = stage(own.mapInArrow(lambda it: _travel(width, seed, bits.value, False)(it), "doc_id bigint, text_hash bigint, first bigint, windows bigint, minimiser bigint, pack_hash bigint"), "zstd")
+    sent = stage(own.mapInArrow(lambda it: _travel(width, seed, bits.value)(it), "doc_id bigint, text_hash bigint, first bigint, windows bigint, minimiser bigint, pack_hash bigint"), "zstd")
+    bits.unpersist()
     # (minimiser, pack_hash) are 128 bits that stand for a packed string, (h1, h2) 128 bits that stand for a window.
-    by = sent.groupBy("minimiser", "pack_hash").agg(F.count(F.lit(1)).alias("copies"), F.max("windows").alias("windows")).groupBy("minimiser")
-    by = by.agg(F.count(F.lit(1)).alias("packs"), F.sum("copies").alias("copies"), F.max("pack_hash").alias("pack_hash"), F.max("windows").alias("windows"))
+    packs = sent.groupBy("minimiser", "pack_hash").agg(F.count(F.lit(1)).alias("copies"), F.max("windows").alias("windows"), F.min(F.expr(_RANK)).alias("least_rank"))
+    packs = stage(packs, "zstd")
+    by = packs.groupBy("minimiser").agg(F.count(F.lit(1)).alias("packs"), F.sum("copies").alias("copies"), F.max("pack_hash").alias("pack_hash"), F.max("windows").alias("windows"))
     by = stage(by.withColumn("equal", F.expr("packs = 1 and copies > 1")), "zstd")
     whole = by.where("equal").select("minimiser", "pack_hash", F.expr("shiftleft(1L, cast(windows as int)) - 1").alias("mask"))
     other = by.where("not equal")
     asked = spark.sparkContext.broadcast(bitmap(spark, other, "minimiser"))
-    strings = own.mapInArrow(lambda it: _travel(width, seed, asked.value, True)(it), "minimiser bigint, packed string")
-    heavy = other.where(F.col("copies") > hot).select("minimiser")
+    open_packs = packs.where(passes(asked)("minimiser"))
+    chosen = spark.sparkContext.broadcast(bitmap(spark, open_packs.select(F.expr(_CHOSEN).alias("key")), "key"))
+    strings = own.mapInArrow(lambda it: _travel(width, seed, asked.value, chosen.value)(it), "minimiser bigint, pack_hash bigint, packed string")
+    told = strings.withColumn("copies", F.lit(None).cast("bigint")).unionByName(open_packs.select("minimiser", "pack_hash", F.lit(None).cast("string").alias("packed"), "copies"))
+    heavy = other.where(F.col("packs") > hot).select("minimiser")
     if heavy.head(1):
-        strings = stage(strings, "zstd")
+        told = stage(told, "zstd")
         is_heavy = passes(spark.sparkContext.broadcast(bitmap(spark, heavy, "minimiser")))("minimiser")
-        told = strings.withColumn("heavy", is_heavy)
-        found = _counted(_collapsed(told.where("not heavy").repartition("minimiser")), width, "minimiser").unionByName(_counted(_collapsed(told.where("heavy")), width))
+        told = told.withColumn("heavy", is_heavy)
+        many = stage(_cut(_collapsed(told.where("heavy")), width), "zstd")
+        often = many.groupBy("h1", "h2").agg(F.sum("copies").alias("n")).where("n > 1").select("h1", "h2")
+        found = _counted(_collapsed(told.where("not heavy").repartition("minimiser")), width).unionByName(many.join(often, ["h1", "h2"], "left_semi").select("minimiser", "pack_hash", "i"))
     else:
-        found = _counted(_collapsed(strings.repartition("minimiser")), width, "minimiser")
+        found = _counted(_collapsed(told.repartition("minimiser")), width)
     masks = found.groupBy("minimiser", "pack_hash").agg(F.bit_or(F.expr("shiftleft(1L, i)")).alias("mask")).unionByName(whole)
     masks = masks.groupBy("minimiser", "pack_hash").agg(F.bit_or("mask").alias("mask"))
     return sent.select("doc_id", "text_hash", "first", "minimiser", "pack_hash").join(masks, ["minimiser", "pack_hash"]).select("doc_id", "text_hash", "first", "mask")
 
 
-def _collapsed(strings: DataFrame) -> DataFrame:
-    return strings.groupBy("minimiser", "packed").agg(F.count(F.lit(1)).alias("copies"))
+def _collapsed(told: DataFrame) -> DataFrame:
+    """One row per packed string, with the number of its copies."""
+    return told.groupBy("minimiser", "pack_hash").agg(F.max("packed").alias("packed"), F.max("copies").alias("copies"))
 
 
-def _counted(bucket: DataFrame, width: int, *key: str) -> DataFrame:
-    """(minimiser, pack_hash, i) of the windows that occur more than once; ``key``: what rows are dealt by already."""
+def _cut(bucket: DataFrame, width: int) -> DataFrame:
+    """(minimiser, pack_hash, copies, i, h1, h2) by window of the packed strings."""
     window = f"array_join(slice(words, i + 1, {width}), ' ')"
-    cut = bucket.select("minimiser", F.xxhash64("packed").alias("pack_hash"), "copies", F.split("packed", " ").alias("words"))
+    cut = bucket.select("minimiser", "pack_hash", "copies", F.split("packed", " ").alias("words"))
     cut = cut.select("minimiser", "pack_hash", "copies", F.expr(f"posexplode(transform(sequence(0, size(words) - {width}), i -> {window})) as (i, window)"))
-    cut = cut.select("minimiser", "pack_hash", "copies", "i", F.xxhash64("window").alias("h1"), F.xxhash64(F.lit(7), "window").alias("h2"))
-    return cut.withColumn("n", F.sum("copies").over(Window.partitionBy(*key, "h1", "h2"))).where("n > 1")
+    return cut.select("minimiser", "pack_hash", "copies", "i", F.xxhash64("window").alias("h1"), F.xxhash64(F.lit(7), "window").alias("h2"))
+
+
+def _counted(bucket: DataFrame, width: int) -> DataFrame:
+    """(minimiser, pack_hash, i) of the windows that occur more than once; ``bucket`` is dealt by minimiser."""
+    n = F.sum("copies").over(Window.partitionBy("minimiser", "h1", "h2"))
+    return _cut(bucket, width).withColumn("n", n).where("n > 1").select("minimiser", "pack_hash", "i")
 
 
 def covered(n_words: int, first: np.ndarray, mask: np.ndarray, width: int) -> np.ndarray:
