@@ -219,6 +219,14 @@ def _records() -> None:
     _add("confusion_rollup", rollup, f"select method, k, cast(sum(tp) as bigint) as tp, cast(sum(fp) as bigint) as fp from ({_confusion_sql(('sig_banded', 'sig'), 'ssn', 1)}) group by rollup (method, k)")
 
 
+def _grams_sql(test: str) -> str:
+    """Pairs of a name and a name with an error by the number of distinct bigrams that they share."""
+    gram = "list_distinct(list_transform(range(1, greatest(length(s) - 1, 1) + 1), lambda i: substr(s, i, 2)))"
+    a, b = (f"select id, len(g) as n, unnest(g) as g from (select id, {gram} as g from ({list_sql('lastname', error=e, duck=True)}) q)" for e in (False, True))
+    met = f"select a.id as id1, b.id as id2, any_value(a.n) as n1, any_value(b.n) as n2, count(*) as shared from ({a}) a join ({b}) b on a.g = b.g group by a.id, b.id"
+    return f"select id1, id2 from ({met}) where {test}"
+
+
 def _operators() -> None:
     """Each operator over the whole list, and over its sample (``sample_...``), where DuckDB can compare all pairs."""
     words = list_sql("lastname", duck=True)
@@ -230,6 +238,10 @@ def _operators() -> None:
         "dedup_components": f"with recursive e as materialized ({near}), r(id, c) as (select id, id from ({words}) q union select e.id2, r.c from r join e on e.id1 = r.id where r.c < e.id2) select id, min(c) as component from r group by id",
         "match_incremental": f"select id1, id2 from ({near}) where id1 % 10 = 0 and (id2 % 10 <> 0 or id1 < id2)",
     }
+    order = f"select id, row_number() over (order by s, id) as r from ({words}) q"
+    sql["sorted_neighbourhood"] = f"with o as materialized ({order}) select a.id as id1, b.id as id2 from o a join o b on b.r > a.r and b.r <= a.r + 3"
+    sql["bigram_blocks"] = _grams_sql("shared >= 0.8::double * least(n1, n2)")
+    sql["qgram_prefix_join"] = _grams_sql("shared >= 0.7::double * (n1 + n2 - shared)")
     spec = _spec("lastname")
 
     def hits(s: SparkSession, d: str, n: int | None) -> DataFrame:
