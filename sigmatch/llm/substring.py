@@ -145,8 +145,9 @@ def _chosen(doc_id: pa.Array, text_hash: pa.Array, first: np.ndarray, pack_hash:
     return pack_hash.view(np.uint64) ^ (rank << np.uint64(33))
 
 
-def _travel(width: int, seed: int, bits: np.ndarray, chosen: np.ndarray | None = None):
-    """Super-k-mers whose minimiser passes: their places and hashes or, with ``chosen``, the words of those that it passes."""
+def _travel(width: int, seed: int, bits: np.ndarray, chosen: np.ndarray | None = None, without: np.ndarray | None = None):
+    """Super-k-mers whose minimiser passes ``bits`` and not ``without``: their places and hashes or, with ``chosen``, the
+    words of those that it passes."""
     names = ["minimiser", "pack_hash", "packed"] if chosen is not None else ["doc_id", "text_hash", "first", "windows", "minimiser", "pack_hash"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -155,6 +156,8 @@ def _travel(width: int, seed: int, bits: np.ndarray, chosen: np.ndarray | None =
                 least, _, inside, owner, start = _windows(line, sizes, width, seed)
                 mini, first, count = super_kmers(least, inside)
                 some = in_bitmap(bits, mini)
+                if without is not None:
+                    some &= ~in_bitmap(without, mini)
                 if not some.any():
                     continue
                 mini, first, count = mini[some], first[some], count[some]
@@ -193,25 +196,41 @@ def repeated_windows(docs: DataFrame, *, width: int = WIDTH, seed: int = SEED, h
     whole = by.where("equal").select("minimiser", "pack_hash", F.expr("shiftleft(1L, cast(windows as int)) - 1").alias("mask"))
     other = by.where("not equal")
     asked = spark.sparkContext.broadcast(bitmap(spark, other, "minimiser"))
-    open_packs = packs.where(passes(asked)("minimiser"))
-    chosen = spark.sparkContext.broadcast(bitmap(spark, open_packs.select(F.expr(_CHOSEN).alias("key")), "key"))
-    strings = own.mapInArrow(lambda it: _travel(width, seed, asked.value, chosen.value)(it), "minimiser bigint, pack_hash bigint, packed string")
-    told = strings.withColumn("copies", F.lit(None).cast("bigint")).unionByName(open_packs.select("minimiser", "pack_hash", F.lit(None).cast("string").alias("packed"), "copies"))
     heavy = other.where(F.col("packs") > hot).select("minimiser")
-    if heavy.head(1):
-        told = stage(told, "zstd")
-        is_heavy = passes(spark.sparkContext.broadcast(bitmap(spark, heavy, "minimiser")))("minimiser")
-        told = told.withColumn("heavy", is_heavy)
-        many = stage(_cut(_collapsed(told.where("heavy")), width), "zstd")
+    some_heavy = bool(heavy.head(1))
+    heavies = spark.sparkContext.broadcast(bitmap(spark, heavy, "minimiser") if some_heavy else np.zeros_like(asked.value))
+    open_packs = stage(packs.select("minimiser", "pack_hash", "copies", "least_rank").mapInArrow(lambda it: _open(asked.value, heavies.value)(it), "minimiser bigint, pack_hash bigint, copies bigint, least_rank int, heavy boolean"), "zstd")
+    chosen = spark.sparkContext.broadcast(bitmap(spark, open_packs.select(F.expr(_CHOSEN).alias("key")), "key"))
+
+    def told(of_heavy: bool) -> DataFrame:
+        """Strings and numbers of copies of the heavy minimisers, or of the others."""
+        pick = (lambda it: _travel(width, seed, heavies.value, chosen.value)(it)) if of_heavy else (lambda it: _travel(width, seed, asked.value, chosen.value, heavies.value)(it))
+        strings = own.mapInArrow(pick, "minimiser bigint, pack_hash bigint, packed string").withColumn("copies", F.lit(None).cast("bigint"))
+        return strings.unionByName(open_packs.where(F.col("heavy") == of_heavy).select("minimiser", "pack_hash", F.lit(None).cast("string").alias("packed"), "copies"))
+
+    found = _counted(_collapsed(told(False).repartition("minimiser")), width)
+    if some_heavy:
+        many = stage(_cut(_collapsed(told(True)), width), "zstd")
         often = many.groupBy("h1", "h2").agg(F.sum("copies").alias("n")).where("n > 1").select("h1", "h2")
-        found = _counted(_collapsed(told.where("not heavy").repartition("minimiser")), width).unionByName(many.join(often, ["h1", "h2"], "left_semi").select("minimiser", "pack_hash", "i"))
-    else:
-        found = _counted(_collapsed(told.repartition("minimiser")), width)
+        found = found.unionByName(many.join(often, ["h1", "h2"], "left_semi").select("minimiser", "pack_hash", "i"))
     masks = found.groupBy("minimiser", "pack_hash").agg(F.bit_or(F.expr("shiftleft(1L, i)")).alias("mask")).unionByName(whole)
     masks = masks.groupBy("minimiser", "pack_hash").agg(F.bit_or("mask").alias("mask"))
     return sent.select("doc_id", "text_hash", "first", "minimiser", "pack_hash").join(masks, ["minimiser", "pack_hash"]).select("doc_id", "text_hash", "first", "mask")
 
 
+def _open(asked: np.ndarray, heavies: np.ndarray):
+    """Packed strings whose minimiser passes ``asked``, and whether it passes ``heavies``."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            mini = batch.column(0).to_numpy().view(np.uint64)
+            at = np.flatnonzero(in_bitmap(asked, mini))
+            kept = batch.take(pa.array(at))
+            yield pa.RecordBatch.from_arrays([*kept.columns, pa.array(in_bitmap(heavies, mini[at]))], names=["minimiser", "pack_hash", "copies", "least_rank", "heavy"])
+
+    return run
+
+
 def _collapsed(told: DataFrame) -> DataFrame:
     """One row per packed string, with the number of its copies."""
     return told.groupBy("minimiser", "pack_hash").agg(F.max("packed").alias("packed"), F.max("copies").alias("copies"))
