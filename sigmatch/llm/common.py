@@ -8,7 +8,8 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pandas as pd
@@ -50,6 +51,18 @@ def stage(df: DataFrame, codec: str = "snappy") -> DataFrame:
     return spark.read.schema(schema).parquet(path)
 
 
+@contextmanager
+def small_batches(spark: SparkSession, rows: int = 1000) -> Iterator[None]:
+    """Jobs run inside send whole texts to Python ``rows`` at a time, so that a batch of them stays small."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    spark.conf.set(key, str(rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
 def packed(docs: DataFrame) -> Column:
     """The caller's columns as one struct, so that their names cannot clash with an operator's own."""
     return F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")

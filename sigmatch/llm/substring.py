@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import bitmap, in_bitmap, mix64, passes, runs_of, stage, utf8, word_hashes
+from .common import bitmap, in_bitmap, mix64, passes, runs_of, small_batches, stage, utf8, word_hashes
 
 WIDTH, SEED, LONGEST = 35, 8, 60
 
@@ -271,8 +271,9 @@ def remove_repeats(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text
     they have ``width`` words; an empty table gives none.  Other columns are ignored.
     """
     own = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.col(text).cast("string").alias("text")).withColumn("text_hash", F.xxhash64("text"))
-    found = repeated_windows(own, width=width, seed=seed, hot=hot)
-    marks = stage(found.groupBy("doc_id", "text_hash").agg(F.collect_set(F.struct("first", "mask")).alias("marks")), "zstd")
+    with small_batches(docs.sparkSession):
+        found = repeated_windows(own, width=width, seed=seed, hot=hot)
+        marks = stage(found.groupBy("doc_id", "text_hash").agg(F.collect_set(F.struct("first", "mask")).alias("marks")), "zstd")
     # Only texts that may have marks are shuffled to them.
     marked = passes(docs.sparkSession.sparkContext.broadcast(bitmap(docs.sparkSession, marks, "text_hash")))("text_hash")
     a, b = own.where(marked).alias("a"), marks.alias("b")
