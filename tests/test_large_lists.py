@@ -53,3 +53,9 @@ def test_bands_meet_only_within_reach(spark):
     """Both hold 111222, so that a band and the number of bits agree; six bits of the others differ."""
     df = spark.createDataFrame([(1, "111222333"), (2, "111222999"), (3, "111222339")], "id long, s string")
     assert (1, 2) not in {(r.id1, r.id2) for r in candidates.band_pairs(df, df, 1).collect()}
+
+
+def test_length_buckets_meet_only_within_reach(spark):
+    """Both hold 111222, so that a band and the number of bits agree; six bits of the others differ."""
+    df = spark.createDataFrame([(1, "111222333"), (2, "111222999"), (3, "111222339")], "id long, s string")
+    assert (1, 2) not in {(r.id1, r.id2) for r in candidates.length_bucket_pairs(df, df, 1, "digits").collect()}
