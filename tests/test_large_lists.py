@@ -59,3 +59,10 @@ def test_length_buckets_meet_only_within_reach(spark):
     """Both hold 111222, so that a band and the number of bits agree; six bits of the others differ."""
     df = spark.createDataFrame([(1, "111222333"), (2, "111222999"), (3, "111222339")], "id long, s string")
     assert (1, 2) not in {(r.id1, r.id2) for r in candidates.length_bucket_pairs(df, df, 1, "digits").collect()}
+
+
+def test_keys_are_not_broadcast(spark, tmp_path):
+    """A small file may hold many keys: no side is sent to the driver because the file is small."""
+    spark.range(50).selectExpr("id", "cast(123456 + 7 * id as string) as s").write.parquet(str(tmp_path / "s"))
+    df = spark.read.parquet(str(tmp_path / "s"))
+    assert "Broadcast" not in candidates.deletion_key_pairs(df, df, 1)._jdf.queryExecution().executedPlan().toString()
