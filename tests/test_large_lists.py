@@ -66,3 +66,10 @@ def test_keys_are_not_broadcast(spark, tmp_path):
     spark.range(50).selectExpr("id", "cast(123456 + 7 * id as string) as s").write.parquet(str(tmp_path / "s"))
     df = spark.read.parquet(str(tmp_path / "s"))
     assert "Broadcast" not in candidates.deletion_key_pairs(df, df, 1)._jdf.queryExecution().executedPlan().toString()
+
+
+def test_dedup_keeps_its_plan_short_without_a_checkpoint_folder(spark, monkeypatch):
+    monkeypatch.setattr(type(spark.sparkContext), "getCheckpointDir", lambda self: None)
+    parts = matching.dedup(spark.createDataFrame([(i, "A" * i) for i in range(1, 6)], "id long, s string"))
+    assert parts._jdf.queryExecution().analyzed().toString().count("Join ") <= 3
+    assert {tuple(r) for r in parts.collect()} == {(i, 1) for i in range(1, 6)}
