@@ -5,7 +5,7 @@ import pytest
 from sigmatch.catalog import QUERIES
 
 
-@pytest.mark.parametrize("query", ["jaro_pairs_examples", "worked_examples"])
+@pytest.mark.parametrize("query", ["jaro_pairs_examples", "worked_examples", "dp_cells"])
 def test_examples_follow_the_customers(spark, tmp_path, query):
     for n in (3, 40):
         path = str(tmp_path / str(n))
