@@ -1,4 +1,5 @@
-"""Texts whose shingle sets have a Jaccard similarity of ``least`` or more, exactly.
+"""Texts whose shingle sets have a Jaccard similarity of ``least`` or more, exactly; near-dedup (``neardup``) takes the sets and
+the check of pairs from here, and is compared with the join in tests.
 
 Each text's distinct shingles are put in one order over all texts, rare ones first.  Two sets that similar share a shingle
 among the first ``n - ceil(least * n) + 1`` of each, so texts meet under those alone; of these keys only such travel as come
