@@ -17,7 +17,7 @@ def components(df):
 
 
 def test_keep_one_goes_by_fingerprints(spark, monkeypatch):
-    docs = spark.createDataFrame([(i, "a b c d e f g h " + "z" * (i % 2)) for i in range(4)], "doc_id long, text string")
+    docs = spark.createDataFrame([(i, ("a b c d e f g h", "p q r s t u v w")[i % 2]) for i in range(4)], "doc_id long, text string")
     called = []
     monkeypatch.setattr(neardup, "_met", lambda *a, inner=neardup._met: called.append(1) or inner(*a))
     assert {r.doc_id for r in simhash.keep_one(docs).collect()} == {0, 1} and called
