@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import bitmap, in_bitmap, packed, runs_of, stage, unpacked, utf8
+from .common import bitmap, in_bitmap, packed, runs_of, small_batches, stage, unpacked, utf8
 
 WIDTH = 8
 LITERAL, NUMBER, UNIT, NAME = 0, 1, 2, 3
@@ -37,7 +37,7 @@ class Canon(dict):
     """token bytes -> 17 bytes: hashes of the canonical and of the folded token, and flags (kind, may be a name, ends a
     sentence, empty, ends a run)."""
 
-    limit = 400_000
+    limit = 100_000
 
     def __missing__(self, token: bytes) -> bytes:
         if len(self) >= self.limit:
@@ -182,11 +182,13 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, *, doc_id: str = "doc_id",
     """
     spark = docs.sparkSession
     items = benchmark.select(F.col(item_id).cast("bigint").alias("id"), F.lit(0).cast("bigint").alias("row_hash"), F.col(item_text).cast("string").alias("text"))
-    known = stage(items.mapInArrow(_emit(width, None), SCHEMA))
+    with small_batches(spark, 500):
+        known = stage(items.mapInArrow(_emit(width, None), SCHEMA))
     bits = spark.sparkContext.broadcast(bitmap(spark, known.select("hash").distinct(), "hash"))
     rows = docs.select(F.col(doc_id).cast("bigint").alias("id"), F.xxhash64(text).alias("row_hash"), F.col(text).cast("string").alias("text"))
     literal = tuple(r["wide"] for r in known.where("wide > 0").select("wide").distinct().collect())  # ``width`` values at most
-    sent = stage(rows.mapInArrow(lambda it: _emit(width, bits.value, literal)(it), SCHEMA))
+    with small_batches(spark, 500):
+        sent = stage(rows.mapInArrow(lambda it: _emit(width, bits.value, literal)(it), SCHEMA))
     return _align(sent, known, least_share, least_run)
 
 

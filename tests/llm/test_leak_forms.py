@@ -24,3 +24,11 @@ def test_forms_of_copies(spark):
     assert set(got) == {(i, i) for i in range(4)}
     assert got[0, 0].reparameterised and got[1, 1].reparameterised and not got[2, 2].reparameterised
     assert got[0, 0].inconsistent == 0 and got[1, 1].inconsistent == 0
+
+
+def test_texts_go_to_python_in_small_batches(spark, monkeypatch):
+    docs, items = spark.createDataFrame(DOCS, "doc_id long, text string"), spark.createDataFrame(ITEMS, "item_id long, text string")
+    seen, stage = [], decontaminate.stage
+    monkeypatch.setattr(decontaminate, "stage", lambda df: seen.append(int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch"))) or stage(df))
+    decontaminate.find_leaks(docs, items)
+    assert max(seen[:2]) <= 500 and decontaminate.Canon.limit <= 100_000
