@@ -34,11 +34,13 @@ def test_set_joins_give_the_pairs_of_all(lists, monkeypatch, least):
     monkeypatch.setattr(tiles, "BLOCK", 50)
     rows, (a, b) = lists
     assert pairs(candidates.block_bigram(a, b, least)) == all_pairs(rows, 2, lambda s, n, m: s >= least * min(n, m))
+    for q in (1, 2, 4):
+        assert pairs(candidates.qgram_prefix_join(a, b, least, q)) == all_pairs(rows, q, lambda s, n, m: s >= least * (n + m - s))
 
 
 def test_shared_grams_make_no_rows(spark):
     """All strings share two bigrams of twelve: no join on grams, whose rows grow with the square of the list."""
     df = spark.createDataFrame([(i, f"THE{i:09d}") for i in range(20)], "id long, s string")
-    for made in (candidates.block_bigram(df, df, 0.8),):
+    for made in (candidates.block_bigram(df, df, 0.8), candidates.qgram_prefix_join(df, df, 0.7)):
         assert "Generate explode(array_distinct" not in made._jdf.queryExecution().optimizedPlan().toString()
         assert "Join" not in made._jdf.queryExecution().optimizedPlan().toString()
