@@ -73,3 +73,21 @@ def test_dedup_keeps_its_plan_short_without_a_checkpoint_folder(spark, monkeypat
     parts = matching.dedup(spark.createDataFrame([(i, "A" * i) for i in range(1, 6)], "id long, s string"))
     assert parts._jdf.queryExecution().analyzed().toString().count("Join ") <= 3
     assert {tuple(r) for r in parts.collect()} == {(i, 1) for i in range(1, 6)}
+
+
+@pytest.mark.parametrize("method", ["jaro", "jaro_winkler"])
+@pytest.mark.parametrize("most, floor", [(4, 0.7), (None, 0.0), (2, 0.0)])
+def test_places_lose_no_pair(spark, method, most, floor):
+    rng = random.Random(8)
+    rows = [(i, "".join(rng.choice("012-") for _ in range(rng.choice((0, 1, 2, 5, 9, 9, 9, 12, 12, 13))))) for i in range(120)]
+    df, field = spark.createDataFrame(rows, "id long, s string"), FieldSpec("digits", 1, convention="classic", max_prefix=most, boost_floor=floor)
+    assert pairs(match(df, df, field, method, plan="classes")) == pairs(match(df, df, field, method))
+
+
+def test_digits_out_of_reach_are_not_compared(spark):
+    """All nine digits are shared, but few in reach of each other."""
+    df = spark.createDataFrame([(1, "123456789"), (2, "789456123"), (3, "123456798")], "id long, s string")
+    field = FieldSpec("digits", 1, convention="classic", max_prefix=4, boost_floor=0.7)
+    for method in ("jaro", "jaro_winkler"):
+        got = {(r.id1, r.id2) for r in matching._placed_pairs(df, df, field, method).collect()}
+        assert (1, 3) in got and (1, 2) not in got
