@@ -33,19 +33,44 @@ UNITS = frozenset("mm cm m km kg g mg lb lbs oz ml l mph kmh km/h s sec secs sec
 EDGE = ".,;:!?\"'()[]{}«»“”„…*#&|<>-_"
 
 
+ENDS = "\"')]}»”*#%$&|<>"  # what may follow the mark that ends a sentence
+KNOWN = {w.encode(): NUMBER for w in NUMBER_WORDS} | {w.encode(): UNIT for w in UNITS - NUMBER_WORDS}
+SLOT = {NUMBER: xxhash.xxh64_digest(b"\x00number"), UNIT: xxhash.xxh64_digest(b"\x00unit")}
+_EDGE, _ENDS = (c.encode("ascii", "ignore") for c in (EDGE, ENDS))
+
+
 class Canon(dict):
     """token bytes -> 17 bytes: hashes of the canonical and of the folded token, and flags (kind, may be a name, ends a
-    sentence, empty, ends a run)."""
+    sentence, empty, ends a run).  Most tokens that are not in are rare words, so that plain ones take a short way."""
 
     limit = 100_000
 
     def __missing__(self, token: bytes) -> bytes:
         if len(self) >= self.limit:
             self.clear()
-        raw = token.decode("utf-8", "replace")
+        if token.isalpha() and token.islower() and token not in KNOWN:  # bytes: ASCII letters only
+            low = xxhash.xxh64_digest(token)
+            self[token] = made = low + low + b"\0"
+            return made
+        core = token.strip(_EDGE)
+        if token.isascii() and core.isalpha():
+            folded = core.lower()
+            kind = KNOWN.get(folded, LITERAL)
+            ends = token[-1:] != core[-1:] and token.rstrip(_ENDS)[-1:] in (b".", b"!", b"?", b":")
+            named = kind == LITERAL and len(core) > 1 and core[:1].isupper() and core[1:].islower()
+            flags = kind | named << 2 | ends << 3 | (ends or token[-1:] in (b",", b";")) << 5
+            low = xxhash.xxh64_digest(folded)
+            self[token] = made = (SLOT[kind] if kind else low) + low + bytes([flags])
+            return made
+        self[token] = made = self.of(token.decode("utf-8", "replace"))
+        return made
+
+    @staticmethod
+    def of(raw: str) -> bytes:
+        """The value of any token."""
         core = raw.strip(EDGE)
         low = core.casefold()
-        ends = raw.rstrip("\"')]}»”*#%$&|<>")[-1:] in (".", "!", "?", ":")
+        ends = raw.rstrip(ENDS)[-1:] in (".", "!", "?", ":")
         if not core and raw not in UNITS:
             kind, text = LITERAL, ""
         elif NUMERAL.fullmatch(core) or low in NUMBER_WORDS:
@@ -56,8 +81,7 @@ class Canon(dict):
             kind, text = LITERAL, low
         named = kind == LITERAL and len(core) > 1 and core[:1].isupper() and core[1:].islower()
         flags = kind | named << 2 | ends << 3 | (not text) << 4 | (ends or raw[-1:] in (",", ";")) << 5
-        self[token] = made = xxhash.xxh64_digest(text.encode()) + xxhash.xxh64_digest(low.encode()) + bytes([flags])
-        return made
+        return xxhash.xxh64_digest(text.encode()) + xxhash.xxh64_digest(low.encode()) + bytes([flags])
 
 
 ROW = np.dtype([("h", "<u8"), ("l", "<u8"), ("f", "u1")])
