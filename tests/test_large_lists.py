@@ -91,3 +91,14 @@ def test_digits_out_of_reach_are_not_compared(spark):
     for method in ("jaro", "jaro_winkler"):
         got = {(r.id1, r.id2) for r in matching._placed_pairs(df, df, field, method).collect()}
         assert (1, 3) in got and (1, 2) not in got
+
+
+def test_dedup_of_long_chains_keeps_few_things_with_the_driver(spark, monkeypatch):
+    """Checkpoints hand on what the planner infers of a plan, twice as much each round; staged files do not."""
+    def refuse(self, *args):
+        raise AssertionError("checkpointed")
+
+    monkeypatch.setattr(type(spark.range(1)), "checkpoint", refuse)
+    monkeypatch.setattr(type(spark.range(1)), "localCheckpoint", refuse)
+    parts = matching.dedup(spark.createDataFrame([(i, "A" * i) for i in range(1, 41)] + [(50, None), (51, "B"), (52, "AAA")], "id long, s string"))
+    assert {tuple(r) for r in parts.collect()} == {(i, 1) for i in range(1, 41)} | {(51, 1), (52, 1)}
