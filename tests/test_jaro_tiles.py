@@ -62,3 +62,8 @@ def one_table(spark, many, monkeypatch, query):
 def test_ssn_k1_confusion_joins_keys_once(spark, many, monkeypatch):
     got, want, joined = one_table(spark, many, monkeypatch, "ssn_k1_confusion")
     assert got == want and joined == 1
+
+
+def test_phone_k1_confusion_joins_keys_once(spark, many, monkeypatch):
+    got, want, joined = one_table(spark, many, monkeypatch, "phone_k1_confusion")
+    assert got == want and joined == 1
