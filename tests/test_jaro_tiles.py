@@ -67,3 +67,8 @@ def test_ssn_k1_confusion_joins_keys_once(spark, many, monkeypatch):
 def test_phone_k1_confusion_joins_keys_once(spark, many, monkeypatch):
     got, want, joined = one_table(spark, many, monkeypatch, "phone_k1_confusion")
     assert got == want and joined == 1
+
+
+def test_ssn_k2_confusion_joins_keys_once(spark, many, monkeypatch):
+    got, want, joined = one_table(spark, many, monkeypatch, "ssn_k2_confusion")
+    assert got == want and joined == 1
